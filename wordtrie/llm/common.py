@@ -107,7 +107,8 @@ def limits(counts: np.ndarray) -> np.ndarray:
 
 def sums(values: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """Sum of each slice of values between consecutive ends, empty slices being 0."""
-    total = limits(values)
+    total = np.zeros(len(values) + 1, np.result_type(values, np.int64))
+    np.cumsum(values, out=total[1:])
     return total[ends[1:]] - total[ends[:-1]]
 
 

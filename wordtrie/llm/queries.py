@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_dedup, mixing, simhash, token_counts, token_files, topk
+from . import exact_dedup, mixing, simhash, token_counts, token_files, topk, toxicity
 from .common import table
 
 
@@ -16,6 +16,10 @@ def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"))
 
 
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
@@ -33,7 +37,7 @@ def op9_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.top_k(vectors, vectors.filter("vec_id % 20 = 0"))
 
 
-QUERIES = {f.__name__: f for f in (op2_token_files, op4_token_counts, op6_simhash, op7_exact_dedup, op8_source_mix, op9_top_k)}
+QUERIES = {f.__name__: f for f in (op2_token_files, op4_token_counts, op5_toxicity, op6_simhash, op7_exact_dedup, op8_source_mix, op9_top_k)}
 
 ORACLE_SQL = {
     "op7_exact_dedup": r"""
