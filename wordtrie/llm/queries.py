@@ -4,10 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_dedup, mixing, simhash, token_counts, token_files, topk, toxicity
+from . import exact_dedup, mixing, simhash, suffix_array, suffix_tree, token_counts, token_files, topk, toxicity
 from .common import table
 
 
+def op1_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_array.remove_repeats(table(spark, sf_dir, "documents"), texts=False)
+
+
 def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_files.round_trip(table(spark, sf_dir, "documents"))
 
@@ -37,7 +41,11 @@ def op9_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.top_k(vectors, vectors.filter("vec_id % 20 = 0"))
 
 
-QUERIES = {f.__name__: f for f in (op2_token_files, op4_token_counts, op5_toxicity, op6_simhash, op7_exact_dedup, op8_source_mix, op9_top_k)}
+def op10_suffix_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_tree.remove_repeats(table(spark, sf_dir, "documents"), texts=False)
+
+
+QUERIES = {f.__name__: f for f in (op1_suffix_array, op2_token_files, op4_token_counts, op5_toxicity, op6_simhash, op7_exact_dedup, op8_source_mix, op9_top_k, op10_suffix_tree)}
 
 ORACLE_SQL = {
     "op7_exact_dedup": r"""
