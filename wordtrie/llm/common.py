@@ -73,6 +73,13 @@ def attach(left: DataFrame, right: DataFrame, keys: list[str], heavy: DataFrame
     return out.select(*keys, *kept, *[F.when(F.col("__hot"), F.col(c)).otherwise(F.col(f"__c_{c}")).alias(c) for c in values])
 
 
+def rows_kept(docs: DataFrame, kept: DataFrame) -> DataFrame:
+    """The rows of docs, with all their columns, whose doc_id and text's xxhash64 (text_key) are in kept."""
+    kept = kept.select(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key"))
+    same = docs["doc_id"].eqNullSafe(F.col("_id")) & (F.xxhash64(F.coalesce(docs["text"], F.lit(""))) == F.col("_key"))
+    return docs.join(kept.hint("shuffle_hash"), same, "left_semi")
+
+
 def pieces_of(batch: pa.RecordBatch, column: str = "text", step: int = STEP):
     """Cut an Arrow batch into slices of about step bytes of text (a longer text alone); nulls count as nothing."""
     texts = batch.column(column)

@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACES, attach, groups_of, signed, staged
+from .common import SPACES, attach, groups_of, rows_kept, signed, staged
 
 #: Slots' flags: a run's last slot, and whether the slot is used.
 RUN_END, USED = np.uint8(1), np.uint8(2)
@@ -137,8 +137,8 @@ def _texts(batches):
             prints.append(xxhash.xxh64_intdigest(data))
             digests.append(hashlib.sha256(data).digest())
             sizes.append(len(data))
-        columns = [batch.column("doc_id"), batch.column("n_chars"), pa.array(signed(np.array(prints, np.uint64))), pa.array(digests, pa.binary()), pa.array(sizes, pa.int64())]
-        yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_chars", "print", "digest", "size"])
+        columns = [batch.column("doc_id"), batch.column("n_chars"), batch.column("text_key"), pa.array(signed(np.array(prints, np.uint64))), pa.array(digests, pa.binary()), pa.array(sizes, pa.int64())]
+        yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_chars", "text_key", "print", "digest", "size"])
 
 
 def _filters(blocks: int):
@@ -180,7 +180,7 @@ def _repeated(batches):
             yield pa.RecordBatch.from_arrays([pa.array(signed(prints[more])), pa.array(counts[more])], names=["print", "n_rows"])
 
 
-def exact_duplicates(docs: DataFrame, per_block: int = 1 << 17) -> DataFrame:
+def exact_duplicates(docs: DataFrame, per_block: int = 1 << 17, with_key: bool = False) -> DataFrame:
     """doc_id, keep_id, group_size, kept, text_sha256: one row for each row of docs (doc_id, text).
 
     Texts are equal when they are identical without the characters [\\x20\\x09-\\x0D]; a null text counts as empty, and
@@ -188,26 +188,32 @@ def exact_duplicates(docs: DataFrame, per_block: int = 1 << 17) -> DataFrame:
     smallest doc_id (a null doc_id comes last). Rows that repeat a doc_id each count, and where the doc_id that
     stays is repeated in its group, all its rows in that tie are marked kept. An empty table gives an empty
     result; other columns are ignored. Fingerprints decide only what needs no further look: groups are made from the
-    SHA-256 digest and length of all normalised bytes.
+    SHA-256 digest and length of all normalised bytes. with_key adds text_key, the original text's xxhash64, by which rows
+    that repeat a doc_id can be told apart.
     """
     spark = docs.sparkSession
     texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    texts = texts.withColumn("n_chars", F.length("text").cast("bigint"))
-    rows = staged(texts.mapInArrow(_texts, "doc_id bigint, n_chars bigint, print bigint, digest binary, size bigint"))
+    texts = texts.withColumn("n_chars", F.length("text").cast("bigint")).withColumn("text_key", F.xxhash64("text"))
+    rows = staged(texts.mapInArrow(_texts, "doc_id bigint, n_chars bigint, text_key bigint, print bigint, digest binary, size bigint"))
     blocks = max(1, rows.count() // per_block)
     filters = rows.select("print").mapInArrow(_filters(blocks), "block bigint, filter binary")
     repeated = filters.repartition("block").sortWithinPartitions("block").mapInArrow(_repeated, "print bigint, n_rows bigint")
     repeated = staged(repeated)
     routed = attach(rows, repeated.withColumn("again", F.lit(True)).select("print", "again"), ["print"], heavy=repeated)
-    members = staged(routed.filter("again").select("doc_id", "n_chars", "digest", "size"))
+    members = staged(routed.filter("again").select("doc_id", "n_chars", "text_key", "digest", "size"))
     best = F.max(F.struct(F.col("n_chars"), F.col("doc_id").isNotNull(), -F.col("doc_id")))
     groups = members.groupBy("digest", "size").agg(F.count(F.lit(1)).alias("group_size"), best.alias("best"))
     groups = staged(groups.select("digest", "size", "group_size", F.col("best.n_chars").alias("keep_chars"), (-F.col("best.col3")).alias("keep_id")))
     heavy = groups.select("digest", "size", F.col("group_size").alias("n_rows"))
     placed = attach(members, groups, ["digest", "size"], heavy=heavy)
-    columns = ["doc_id", "keep_id", "group_size", "kept", "text_sha256"]
+    columns = ["doc_id", "keep_id", "group_size", "kept", "text_sha256"] + ["text_key"] * with_key
     same = F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("n_chars") == F.col("keep_chars"))
-    placed = placed.select("doc_id", "keep_id", "group_size", same.alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"))
+    placed = placed.select("doc_id", "keep_id", "group_size", same.alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"), "text_key")
     single = routed.filter(F.col("again").isNull())
-    single = single.select("doc_id", F.col("doc_id").alias("keep_id"), F.lit(1).cast("bigint").alias("group_size"), F.lit(True).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"))
+    single = single.select("doc_id", F.col("doc_id").alias("keep_id"), F.lit(1).cast("bigint").alias("group_size"), F.lit(True).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"), "text_key")
     return placed.select(columns).unionByName(single.select(columns))
+
+
+def without_duplicates(docs: DataFrame) -> DataFrame:
+    """The rows of docs, with all their columns, that stay; rows that repeat both doc_id and text stay or go together."""
+    return rows_kept(docs, exact_duplicates(docs, with_key=True).filter("kept"))

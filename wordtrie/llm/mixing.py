@@ -88,6 +88,12 @@ def _hashed(text: Column, seed: int) -> Column:
     return F.conv(F.substring(F.md5(F.concat(text, F.lit(f"|{seed}"))), 1, DIGITS), 16, 10).cast("bigint")
 
 
+def mixture(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most: int = 3, seed: int = 7) -> DataFrame:
+    """The rows of docs, with all their columns, each as often as the mix takes it."""
+    taken = mix(docs.select(F.struct(*docs.columns).alias("row"), "doc_id", "text", "source"), weights, most, seed).filter("copies > 0")
+    return taken.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select("row.*")
+
+
 #: The same in SQL, for documents.
 SQL = r"""
 WITH d AS (SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size FROM documents),

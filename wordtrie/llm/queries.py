@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_dedup, mixing, simhash, suffix_array, suffix_tree, token_counts, token_files, topk, toxicity
+from . import exact_dedup, lattice, mixing, simhash, suffix_array, suffix_tree, token_counts, token_files, topk, toxicity
 from .common import table
 
 
@@ -16,6 +16,10 @@ def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_files.round_trip(table(spark, sf_dir, "documents"))
 
 
+def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lattice.encode(table(spark, sf_dir, "documents"), ("doc_id", "n_pieces", "pieces_crc32", "lossless"))
+
+
 def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"))
 
@@ -45,7 +49,7 @@ def op10_suffix_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_tree.remove_repeats(table(spark, sf_dir, "documents"), texts=False)
 
 
-QUERIES = {f.__name__: f for f in (op1_suffix_array, op2_token_files, op4_token_counts, op5_toxicity, op6_simhash, op7_exact_dedup, op8_source_mix, op9_top_k, op10_suffix_tree)}
+QUERIES = {f.__name__: f for f in (op1_suffix_array, op2_token_files, op3_sentencepiece, op4_token_counts, op5_toxicity, op6_simhash, op7_exact_dedup, op8_source_mix, op9_top_k, op10_suffix_tree)}
 
 ORACLE_SQL = {
     "op7_exact_dedup": r"""

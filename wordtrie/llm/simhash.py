@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import attach, groups_of, pieces_of, signed, staged
+from .common import attach, groups_of, pieces_of, rows_kept, signed, staged
 
 RADIUS, SHINGLE, SEED = 2, 3, 42
 #: Members of a bucket up to which all its pairs are compared at once; larger ones enumerate balls of the other half.
@@ -54,14 +54,15 @@ def _fingerprints(shingle: int):
                 for text in rows.column("text"):
                     data = text.as_buffer()
                     found.append(of(data.to_pybytes()) if data is not None else 0)
-                yield pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.array(signed(np.array(found, np.uint64)))], names=["doc_id", "print"])
+                yield pa.RecordBatch.from_arrays([rows.column("doc_id"), rows.column("text_key"), pa.array(signed(np.array(found, np.uint64)))], names=["doc_id", "text_key", "print"])
 
     return run
 
 
 def fingerprints(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
-    """doc_id and the 64-bit fingerprint (as a signed integer) of each text."""
-    return docs.select("doc_id", "text").mapInArrow(_fingerprints(shingle), "doc_id bigint, print bigint")
+    """doc_id, text_key (the text's xxhash64) and the 64-bit fingerprint (as a signed integer) of each text."""
+    texts = docs.select("doc_id", "text", F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_key"))
+    return texts.mapInArrow(_fingerprints(shingle), "doc_id bigint, text_key bigint, print bigint")
 
 
 def _probes(batches):
@@ -174,7 +175,7 @@ def components(edges: DataFrame) -> DataFrame:
         before = tuple(now)
 
 
-def near_duplicates(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
+def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, with_key: bool = False) -> DataFrame:
     """doc_id, fingerprint (16 hexadecimal digits), component_id: one row for each row of docs (doc_id, text).
 
     Texts are lower-cased in A-Z, words are what stands between the characters [\\x20\\x09-\\x0D], shingles are runs of words joined by a space, repeats
@@ -190,4 +191,13 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
     lowest = placed.groupBy("component").agg(F.min("least").alias("component_id"))
     named = staged(attach(placed.select("print", "component"), lowest, ["component"]).select("print", "component_id"))
     out = attach(rows, named, ["print"], heavy=nodes.select("print", "n_rows"))
-    return out.select("doc_id", F.lpad(F.lower(F.hex("print")), 16, "0").alias("fingerprint"), "component_id")
+    return out.select("doc_id", F.lpad(F.lower(F.hex("print")), 16, "0").alias("fingerprint"), "component_id", *["text_key"] * with_key)
+
+
+def without_near_duplicates(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
+    """The rows of docs, with all their columns, that stay: of each component the one with its smallest doc_id.
+
+    Rows that repeat both doc_id and text stay or go together, and so do the rows of a component that has no doc_id at all.
+    """
+    found = near_duplicates(docs, shingle, with_key=True)
+    return rows_kept(docs, found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))))

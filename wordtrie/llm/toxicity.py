@@ -197,3 +197,15 @@ def locate(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataF
 def toxicity(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS, threshold: float = THRESHOLD) -> DataFrame:
     return score(docs, train(docs, labels, rows), threshold)
 
+
+def without_toxic(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS, threshold: float = THRESHOLD) -> DataFrame:
+    """The rows of docs, with all their columns, that score below threshold."""
+    shared = docs.sparkSession.sparkContext.broadcast(train(docs, labels, rows))
+
+    def run(batches):
+        for batch in batches:
+            for part in pieces_of(batch):
+                p = shared.value.documents(bags(part.column("text")))
+                yield part.filter(pa.array(p < threshold))
+
+    return docs.mapInArrow(run, docs.schema)
