@@ -20,7 +20,7 @@ from .common import Rolling, pieces_of, sums, text_bytes
 #: Hashed features, and the lengths in bytes of the word beginnings that are features beside the whole word.
 FEATURES, BEGINNINGS = 1 << 20, (4, 5, 6)
 #: Labelled rows to learn from, at most: a bounded sample, the rows with the smallest hashes of their doc_id.
-SAMPLE_ROWS = 8_000
+SAMPLE_ROWS = 5_000
 #: Features that learning keeps, and the documents in which such a feature must stand.
 KEPT, LEAST_DOCS = 20_000, 4
 THRESHOLD = 0.3
