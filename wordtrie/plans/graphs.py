@@ -99,8 +99,6 @@ def four_cycles_and_more(edges: DataFrame) -> DataFrame:
     walks = F.col("walk") - 2 * F.col("t")
     r[4] = walks - 2 * r[8] - r[10] - 2 * r[9] - 4 * r[12] - 2 * r[13] - 6 * r[14]
     # walks of three edges with the node second
-    seconds = F.col("reach2") - 2 * F.col("t") if "reach2" in rows.columns else None
-    del seconds
     middle = link.groupBy("graph_id", F.col("x").alias("node")).agg(F.sum("dy").alias("sum_dy"))
     rows = rows.join(middle, ["graph_id", "node"], "left")
     inside = (F.col("d") - 1) * (F.col("sum_dy") - F.col("d")) - 2 * F.col("t")
