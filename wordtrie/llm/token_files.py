@@ -41,7 +41,7 @@ def unplanes(rows: np.ndarray, kind: str, n: int) -> np.ndarray:
     if kind == "byte":
         return np.ascontiguousarray(rows.T).view("<u4").reshape(-1)
     bits = np.unpackbits(rows, axis=1, count=n)
-    return np.packbits(bits.T, axis=1, bitorder="little").view("<u4").reshape(-1)
+    return np.ascontiguousarray(np.packbits(bits.T, axis=1, bitorder="little")).view("<u4").reshape(-1)
 
 
 def pack(ids: np.ndarray, kind: str = "byte", block: int = BLOCK, level: int = 1) -> tuple[list[int], bytes]:
