@@ -13,7 +13,7 @@ class Params:
     th: int = 100  # series in a leaf
     binning: str = "depth"  # or "width"
     outer: str = "open"  # outer edges of the alphabet: "open" is always safe, "observed" only if all rows were learned from
-    exact: bool = True  # order statistics for breakpoints, or a mergeable sketch
+    exact: bool | None = None  # order statistics for breakpoints, or a mergeable sketch; None: exact up to EXACT_ROWS series
     k: int = 10
     nearest: int = 16  # leaves read beside the home leaf before the bound is fixed
     normalise: bool = True
@@ -25,6 +25,10 @@ class Params:
             raise ValueError(f"a series of {self.n} values has no {self.w} independent coefficients")
 
 
+#: Exact order statistics sort each coefficient's values in one task; beyond so many series a sketch is learned instead.
+#: Any breakpoints keep bounds valid, so answers don't depend on this.
+EXACT_ROWS = 2_000_000
+
 #: The fixture that the driver's queries use: embeddings as series.
 SMALL = Params(n=64, w=16, c=8, th=20, k=10)
 WALK = Params(n=256, w=20, c=8, th=100, k=10)

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import binning, reduce, words
-from ..params import Params
+from ..params import EXACT_ROWS, Params
 
 MEMBER = "series_id bigint, word string, coeffs array<double>, leaf string"
 
@@ -59,7 +59,8 @@ def represent(series: DataFrame, p: Params, breaks: dict | None = None) -> tuple
     """Normalise, transform, learn breakpoints (unless given) and spell words."""
     rows = staged(reduce.reduce(series, p.w, normalise=p.normalise))
     if breaks is None:
-        breaks = binning.learned(binning.pcb_width(rows, p.c) if p.binning == "width" else binning.pcb_depth(rows, p.c, p.exact))
+        exact = rows.count() <= EXACT_ROWS if p.exact is None else p.exact
+        breaks = binning.learned(binning.pcb_width(rows, p.c) if p.binning == "width" else binning.pcb_depth(rows, p.c, exact))
     return words.to_word(rows, breaks), breaks
 
 
