@@ -8,7 +8,10 @@ Sorting all suffixes would move many times the corpus, so suffixes are sorted wh
    a symbol. A segment's key is the hash of its k-gram, its print the hash of all its symbols.
 2. Keys are counted, pre-aggregated. A key seen once repeats nothing. A key whose segments all have one print repeats all
    of their windows. Only other keys need a look at the symbols.
-3. For those, one segment of each print sends its symbols to the task of its key. There the suffixes that begin at the
+   A key that is held by more than LARGE different segments is not brought together either: its segments are cut by the
+   anchors' offsets in the windows, the part that all windows of such a range share (longer than the k-gram) joins
+   the key, and the parts are counted anew. At ranges of one offset a key is a whole window, so this ends.
+3. For the others, one segment of each print sends its symbols to the task of its key. There the suffixes that begin at the
    anchors are ordered (by the kernel that the operator names), which gives the tree of their common prefixes; with the
    common lengths to the left of the anchors it gives how far the windows that a segment shares with another
    reach to either side. All such windows hold the anchor, so together they cover one interval.
@@ -21,19 +24,21 @@ from __future__ import annotations
 
 import bisect
 import dataclasses
-from collections.abc import Callable, Iterator
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Rolling, attach, groups_of, pieces_of, ranges, signed, staged, text_bytes
+from .common import Rolling, attach, groups_of, mixed, pieces_of, ranges, signed, staged, text_bytes
 
 _salt = np.random.default_rng(23).integers(1, 1 << 63, 256, np.uint64) | np.uint64(1)
 _blank = np.zeros(256, bool)
 _blank[list(b" \t\n\x0b\x0c\r")] = True
 PLACE = np.uint64((1 << 30) - 1)
+#: Different segments of one key that a task takes, and into how many ranges of offsets those of a larger key are cut.
+LARGE, RANGES = 20_000, 16
 SEGMENT = "rid_a bigint, rid_b bigint, first int, last int, at int, key bigint, print bigint"
 
 
@@ -219,25 +224,72 @@ def _reaches(symbols: Symbols, kernel: Callable[[Symbols, list[bytes], Reach], N
     return run
 
 
-def covered(docs: DataFrame, symbols: Symbols, kernel) -> DataFrame:
+def _cut_by_offset(symbols: Symbols, width: int):
+    """Segments cut at multiples of width of their anchors' offsets in the windows, with longer keys."""
+
+    def run(batches):
+        w = symbols.window
+        for batch in batches:
+            for rows in pieces_of(batch):
+                _, hashes, ends, _ = symbols.read(rows.column("text"))
+                chosen = rows.column("chosen")
+                flat, per = chosen.flatten(), np.diff(chosen.offsets.to_numpy())
+                first, last, at = (flat.field(c).to_numpy().astype(np.int64) for c in ("first", "last", "at"))
+                least, most = (at - last) // width, (at - first) // width
+                n = most - least + 1
+                one = np.repeat(np.arange(len(at)), n)
+                part = ranges(least, n)
+                text = np.repeat(np.arange(rows.num_rows), per)[one]
+                first, last, at, begin = np.maximum(first[one], at[one] - (part + 1) * width + 1), np.minimum(last[one], at[one] - part * width), at[one], ends[:-1][text]
+                rolling = Rolling(hashes)
+                shared = rolling.of(begin + at - part * width, begin + at - (part + 1) * width + 1 + w)
+                key = mixed(shared + part.astype(np.uint64)) ^ flat.field("key").to_numpy().view(np.uint64)[one]
+                rid = [rows.column(c).take(pa.array(text)) for c in ("rid_a", "rid_b")]
+                places = [pa.array(x.astype(np.int32)) for x in (first, last, at)]
+                yield pa.RecordBatch.from_arrays([*rid, *places, pa.array(signed(key)), pa.array(signed(rolling.of(begin + first, begin + last + w)))], names=["rid_a", "rid_b", "first", "last", "at", "key", "print"])
+
+    return run
+
+
+def _with_chosen(docs: DataFrame, rows: DataFrame, columns: list[str]) -> DataFrame:
+    """The texts that rows are about, each with its rows as the list chosen (at most some per symbol of the text)."""
+    chosen = rows.groupBy("rid_a", "rid_b").agg(F.collect_list(F.struct(*columns)).alias("chosen"))
+    return docs.join(chosen.hint("shuffle_hash"), ["rid_a", "rid_b"]).select("rid_a", "rid_b", "text", "chosen")
+
+
+def covered(docs: DataFrame, symbols: Symbols, kernel, large: int = LARGE) -> DataFrame:
     """rid_a, rid_b, spans: the intervals (in symbols) of each text that repeat, one row for each text that has some."""
-    found = staged(docs.select("rid_a", "rid_b", "text").mapInArrow(_segments(symbols), SEGMENT))
-    keys = found.groupBy("key").agg(F.count(F.lit(1)).alias("n_rows"), (F.min("print") != F.max("print")).alias("mixed"))
-    keys = staged(keys.filter("n_rows > 1"))
-    repeated = staged(attach(found, keys.select("key", "mixed"), ["key"], heavy=keys.select("key", "n_rows")).filter("mixed IS NOT NULL"))
-    mixed = repeated.filter("mixed").drop("mixed")
-    prints = mixed.groupBy("key", "print").agg(F.count(F.lit(1)).alias("n_rows"), F.min(F.struct("rid_a", "rid_b", "first", "last", "at")).alias("one"))
-    prints = staged(prints.select("key", "print", "n_rows", "one.*"))
-    row = F.struct("key", "print", (F.col("n_rows") > 1).alias("many"), "first", "last", "at")
-    chosen = prints.groupBy("rid_a", "rid_b").agg(F.collect_list(row).alias("chosen"))
-    texts = docs.select("rid_a", "rid_b", "text").join(chosen.hint("shuffle_hash"), ["rid_a", "rid_b"]).select("text", "chosen")
-    sent = texts.mapInArrow(_fetch(symbols), "key bigint, print bigint, many boolean, left int, symbols binary")
-    reaches = sent.repartition("key").sortWithinPartitions("key").mapInArrow(_reaches(symbols, kernel), "key bigint, print bigint, lo int, hi int")
-    reaches = staged(reaches)
-    partly = attach(mixed, reaches, ["key", "print"], heavy=prints.select("key", "print", "n_rows")).filter("lo IS NOT NULL")
-    wholly = repeated.filter("NOT mixed").select("rid_a", "rid_b", F.col("first").alias("lo"), (F.col("last") + symbols.window).alias("hi"))
-    spans = partly.select("rid_a", "rid_b", (F.col("at") + F.col("lo")).alias("lo"), (F.col("at") + F.col("hi")).alias("hi")).unionByName(wholly)
-    return spans.groupBy("rid_a", "rid_b").agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))
+    docs = docs.select("rid_a", "rid_b", "text")
+    found, width, spans = docs.mapInArrow(_segments(symbols), SEGMENT), symbols.window - symbols.gram + 1, []
+    while True:
+        found = staged(found)
+        keys = found.groupBy("key").agg(F.count(F.lit(1)).alias("n_rows"), (F.min("print") != F.max("print")).alias("mixed"))
+        keys = staged(keys.filter("n_rows > 1"))
+        repeated = staged(attach(found, keys.select("key", "mixed"), ["key"], heavy=keys.select("key", "n_rows")).filter("mixed IS NOT NULL"))
+        spans.append(repeated.filter("NOT mixed").select("rid_a", "rid_b", F.col("first").alias("lo"), (F.col("last") + symbols.window).alias("hi")))
+        some = repeated.filter("mixed").drop("mixed")
+        prints = some.groupBy("key", "print").agg(F.count(F.lit(1)).alias("n_rows"), F.min(F.struct("rid_a", "rid_b", "first", "last", "at")).alias("one"))
+        prints = staged(prints.select("key", "print", "n_rows", "one.*"))
+        huge = staged(prints.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.sum("n_rows").alias("n_rows")).filter(F.col("n") > large))
+        rest = None
+        if huge.head(1) and width > 1:
+            flag = huge.select("key", F.lit(True).alias("huge"))
+            prints = staged(attach(prints, flag, ["key"], heavy=huge.select("key", F.col("n").alias("n_rows"))))
+            some = staged(attach(some, flag, ["key"], heavy=huge.select("key", "n_rows")))
+            rest, some, prints = some.filter("huge"), some.filter("huge IS NULL").drop("huge"), prints.filter("huge IS NULL").drop("huge")
+        texts = _with_chosen(docs, prints.withColumn("many", F.col("n_rows") > 1), ["key", "print", "many", "first", "last", "at"])
+        sent = texts.select("text", "chosen").mapInArrow(_fetch(symbols), "key bigint, print bigint, many boolean, left int, symbols binary")
+        reaches = staged(sent.repartition("key").sortWithinPartitions("key").mapInArrow(_reaches(symbols, kernel), "key bigint, print bigint, lo int, hi int"))
+        partly = attach(some, reaches, ["key", "print"], heavy=prints.select("key", "print", "n_rows")).filter("lo IS NOT NULL")
+        spans.append(partly.select("rid_a", "rid_b", (F.col("at") + F.col("lo")).alias("lo"), (F.col("at") + F.col("hi")).alias("hi")))
+        if rest is None:
+            break
+        width = -(-width // RANGES)
+        found = _with_chosen(docs, rest, ["key", "first", "last", "at"]).mapInArrow(_cut_by_offset(symbols, width), SEGMENT)
+    every = spans[0]
+    for part in spans[1:]:
+        every = every.unionByName(part)
+    return every.groupBy("rid_a", "rid_b").agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))
 
 
 def joined_spans(lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -255,10 +307,10 @@ def with_rid(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", text.alias("text"), F.coalesce("doc_id", F.lit(-1)).alias("rid_a"), F.xxhash64(text).alias("rid_b"))
 
 
-def cut(docs: DataFrame, symbols: Symbols, kernel, emit: Callable[[pa.RecordBatch, Callable], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
+def cut(docs: DataFrame, symbols: Symbols, kernel, emit: Callable[[pa.RecordBatch, Callable], pa.RecordBatch], schema: str, large: int = LARGE) -> DataFrame:
     """Find what repeats in docs and let emit make rows of each slice of texts; it gets the spans of row i by spans(i)."""
     keyed = with_rid(docs)
-    spans = covered(keyed, symbols, kernel)
+    spans = covered(keyed, symbols, kernel, large)
     texts = keyed.join(spans.hint("shuffle_hash"), ["rid_a", "rid_b"], "left").select("doc_id", "text", "spans")
 
     def run(batches):

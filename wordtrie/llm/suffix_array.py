@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .common import text_bytes
-from .repeats import Reach, Symbols, cut
+from .repeats import LARGE, Reach, Symbols, cut
 
 WINDOW, GRAM = 400, 101
 #: Bytes beyond the depth that suffixes are known to share which multikey quicksort compares, by so many at a time;
@@ -114,13 +114,14 @@ def suffix_array(symbols: Symbols, strings: list[bytes], reach: Reach) -> None:
         last[a], first[end] = end, a
 
 
-def remove_repeats(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, texts: bool = True) -> DataFrame:
+def remove_repeats(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, texts: bool = True, large: int = LARGE) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256, kept (the remaining bytes) for each row of docs (doc_id, text).
 
     Removes every byte that lies in a string of window bytes that also starts anywhere else, in the same text or in
     another; strings never cross texts and are judged on the input. A null text counts as empty; texts shorter than window keep all; rows that
     repeat a text remove each other whole if it has window bytes; a null doc_id is kept as it is. Other columns are
-    ignored, and an empty table gives no rows. The remaining bytes may split a character, so kept is binary; texts tells whether to return it.
+    ignored, and an empty table gives no rows. The remaining bytes may split a character, so kept is binary; texts tells whether to return it; keys with more
+    than large different segments are split.
     """
 
     def emit(rows: pa.RecordBatch, spans) -> pa.RecordBatch:
@@ -138,4 +139,4 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, text
         return pa.RecordBatch.from_pydict(columns | ({"kept": pa.array(kept, pa.binary())} if texts else {}))
 
     schema = "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string" + ", kept binary" * texts
-    return cut(docs, Symbols(False, window, gram), suffix_array, emit, schema)
+    return cut(docs, Symbols(False, window, gram), suffix_array, emit, schema, large)

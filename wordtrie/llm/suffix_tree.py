@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .common import text_bytes
-from .repeats import Reach, Symbols, cut
+from .repeats import LARGE, Reach, Symbols, cut
 
 WINDOW, GRAM = 35, 10
 #: Suffixes in a memory-sized part.
@@ -84,14 +84,14 @@ def suffix_tree(symbols: Symbols, strings: list[bytes], reach: Reach) -> None:
         plan.extend(("split", part, at) for part in parts)
 
 
-def remove_repeats(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, texts: bool = True) -> DataFrame:
+def remove_repeats(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, texts: bool = True, large: int = LARGE) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256, kept (the remaining words, joined by a space) for each row of docs (doc_id, text).
 
     Words are what stands between the characters [\\x20\\x09-\\x0D], unchanged, and are compared by 64-bit hashes. Removes every word that lies in a
     window of window words whose sequence also starts anywhere else, in the same text or in another; windows never cross
     texts and are judged on the input. A null or blank text has no words; texts shorter than window keep all; rows that
     repeat a text remove each other whole if it has window words; a null doc_id is kept as it is. Other columns are ignored, and an
-    empty table gives no rows. texts tells whether to return kept.
+    empty table gives no rows. texts tells whether to return kept; keys with more than large different segments are split.
     """
 
     def emit(rows: pa.RecordBatch, spans) -> pa.RecordBatch:
@@ -110,4 +110,4 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, text
         return pa.RecordBatch.from_pydict(columns | ({"kept": pa.array([k.decode() for k in kept], pa.string())} if texts else {}))
 
     schema = "doc_id bigint, n_words bigint, n_removed bigint, kept_sha256 string" + ", kept string" * texts
-    return cut(docs, Symbols(True, window, gram), suffix_tree, emit, schema)
+    return cut(docs, Symbols(True, window, gram), suffix_tree, emit, schema, large)
