@@ -14,11 +14,9 @@ a U+2581 in the text itself is spelt in bytes, so decoding gives back every text
 
 from __future__ import annotations
 
-import functools
 import itertools
 import re
 import zlib
-from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -30,122 +28,171 @@ from .common import limits, pieces_of, ranges, single_threaded, vocabulary
 VOCABULARY, SHARPNESS, SEED = "piece_bpe_32k.model", 0.3, 1
 #: States (positions of units) that a worker keeps before it starts over, and the most spaces and other characters of a
 #: unit: a longer run is cut there.
-KEPT, LONGEST = 1 << 20, 128
+KEPT, LONGEST = 1 << 20, 32
 MARK = "▁"
 
 
 class Vocabulary:
+    """Pieces, their weights, and a trie of them whose edges are one sorted array (node << 21 | character)."""
+
     def __init__(self, name: str = VOCABULARY, sharpness: float = SHARPNESS):
         single_threaded()
         import sentencepiece
 
         model = sentencepiece.SentencePieceProcessor(model_file=vocabulary(name))
-        self.pieces, self.bytes_, self.ids = [], {}, {}
-        plain = []
+        pieces, self.bytes_, self.ids, plain = [], {}, {}, []
         for i in range(model.get_piece_size()):
             piece = model.id_to_piece(i)
             if model.is_byte(i):
                 self.bytes_[int(piece[3:5], 16)] = i
-                self.pieces.append(bytes([int(piece[3:5], 16)]))
+                pieces.append(bytes([int(piece[3:5], 16)]))
             elif model.is_control(i) or model.is_unknown(i):
-                self.pieces.append(b"")
+                pieces.append(b"")
             else:
                 plain.append((-model.get_score(i), i, piece))
-                self.pieces.append(piece.replace(MARK, " ").encode())
-        self.spelt = np.array(self.pieces, object)
-        self.weights = {}
+                pieces.append(piece.replace(MARK, " ").encode())
+        self.pieces = np.array(pieces, object)
+        #: by id; the last (id -1) is that of a character in bytes
+        self.weights = np.zeros(len(pieces) + 1)
         for rank, (_, i, piece) in enumerate(sorted(plain)):
             self.ids[piece] = i
             self.weights[i] = (2.0 + rank) ** -sharpness
-        self.least = (2.0 + len(plain)) ** -sharpness
-        self.longest = max(map(len, self.ids))
-        #: Beginnings of pieces, so that matching stops early.
-        self.begins = {p[:n] for p in self.ids for n in range(1, len(p) + 1)}
+        self.weights[-1] = (2.0 + len(plain)) ** -sharpness
+        #: Factor per character that keeps the products of a unit's weights within range; it cancels in all shares.
+        self.scale = self.weights[-1] ** -0.5
+        nodes, ends = {"": 0}, [-1]
+        for piece in self.ids:
+            for k in range(1, len(piece) + 1):
+                if piece[:k] not in nodes:
+                    nodes[piece[:k]] = len(nodes)
+                    ends.append(self.ids.get(piece[:k], -1))
+        self.node_id = np.array(ends, np.int64)
+        edges = sorted((nodes[p[:-1]] << 21 | ord(p[-1]), n) for p, n in nodes.items() if p)
+        self.keys, self.next = np.array([e[0] for e in edges], np.int64), np.array([e[1] for e in edges], np.int64)
+        self.first = np.zeros(0x110000, np.int32)  # the nodes of single characters
+        for p, n in nodes.items():
+            if len(p) == 1:
+                self.first[ord(p)] = n
 
     def decode(self, ids) -> str:
         return b"".join(self.pieces[i] for i in ids).decode()
 
-    def edges(self, unit: str) -> list[list[tuple[int, int]]]:
-        """For each end of a piece in a unit of characters: (start, id); a character in bytes is one edge with id -1."""
-        out: list[list[tuple[int, int]]] = [[] for _ in range(len(unit) + 1)]
-        for start in range(len(unit)):
-            for end in range(start + 1, min(len(unit), start + self.longest) + 1):
-                part = unit[start:end]
-                if part not in self.begins:
-                    break
-                if (i := self.ids.get(part)) is not None:
-                    out[end].append((start, i))
-            if unit[start] not in self.ids:
-                out[start + 1].append((start, -1))
-        return out
-
-
-def filtered(vocabulary_: Vocabulary, unit: str) -> list[list[tuple[int, int, float]]]:
-    """Forward filtering: for each position the (start, id, share of its weight) of the pieces that end there."""
-    forward, out = [1.0] + [0.0] * len(unit), [[] for _ in range(len(unit) + 1)]
-    for end, edges in enumerate(vocabulary_.edges(unit)):
-        if not edges:
-            continue
-        weighted = [(s, i, forward[s] * (vocabulary_.weights[i] if i >= 0 else vocabulary_.least)) for s, i in edges]
-        total = sum(w for _, _, w in weighted)
-        out[end] = [(s, i, w / total) for s, i, w in weighted]
-        forward[end] = total
-        if total < 1e-200:  # only ratios count
-            forward = [f * 1e200 for f in forward]
-    return out
-
-
-@functools.cache
-def _pattern():
-    return re.compile(rf"\n| {{1,{LONGEST}}}[^ \n]{{0,{LONGEST}}}|[^ \n]{{1,{LONGEST}}}")
+    def matches(self, points: np.ndarray, stop: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Start, end and id of every piece in a run of characters; stop is where each character's unit ends.
+
+        A character that is no piece itself gets an edge of its own, with id -1.
+        """
+        at = np.arange(len(points))
+        node = self.first[points].astype(np.int64)
+        alone = at[self.node_id[node] < 0]
+        starts, ends, ids = [alone], [alone + 1], [np.full(len(alone), -1, np.int64)]
+        length = 1
+        at, node = at[node > 0], node[node > 0]
+        while len(at):
+            found = self.node_id[node]
+            hit = found >= 0
+            starts.append(at[hit])
+            ends.append(at[hit] + length)
+            ids.append(found[hit])
+            more = at + length < stop[at]
+            at, node = at[more], node[more]
+            key = node << 21 | points[at + length].astype(np.int64)
+            place = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
+            hit = self.keys[place] == key
+            at, node = at[hit], self.next[place[hit]]
+            length += 1
+        return np.concatenate(starts), np.concatenate(ends), np.concatenate(ids)
+
+
+_UNITS = re.compile(rf"\n| {{1,{LONGEST}}}[^ \n]{{0,{LONGEST}}}|[^ \n]{{1,{LONGEST}}}")
+
+
+class _Growing:
+    """An array that is appended to."""
+
+    def __init__(self, kind):
+        self.room, self.used = np.zeros(1 << 16, kind), 0
+
+    def add(self, values: np.ndarray) -> None:
+        need = self.used + len(values)
+        if need > len(self.room):
+            self.room = np.concatenate([self.room, np.zeros(max(len(self.room), len(values)), self.room.dtype)])
+        self.room[self.used : need] = values
+        self.used = need
 
 
 class Sampler:
-    """Filtered units of this worker as flat arrays, and sampling of many at once."""
+    """Filtered units of this worker as flat arrays, and sampling of many at once.
+
+    A state is a position of a unit after its start. Its edges are the pieces that end there, with cumulative shares of
+    the state's forward weight, and lead to the state at the piece's start (-1: the unit's start).
+    """
 
-    def __init__(self, name: str, sharpness: float):
-        self.vocabulary, self.clear = Vocabulary(name, sharpness), None
+    def __init__(self, name: str = VOCABULARY, sharpness: float = SHARPNESS):
+        self.vocabulary = Vocabulary(name, sharpness)
         self.forget()
 
     def forget(self) -> None:
         self.known: dict[str, int] = {}
-        self.n_states = 0
-        self.cum, self.edge_piece, self.edge_to = array("d"), array("q"), array("q")
+        self.begin = _Growing(np.int64)  # first edge of each state
+        self.share, self.piece, self.to = _Growing(np.float64), _Growing(np.int64), _Growing(np.int64)
         self.spelt: list[list[int]] = []
 
-    def _state(self, unit: str) -> int:
-        """The state of a unit's end; its edges lead to states further left, and to -1 at the start."""
-        text = unit.replace(MARK, "\0").replace(" ", MARK)  # no piece has a NUL, so the text's own mark is spelt in bytes
-        begin = self.n_states
-        for end, edges in enumerate(filtered(self.vocabulary, text)):
-            if end == 0:
-                continue
-            total = 0.0
-            for k, (start, i, share) in enumerate(edges):
-                total = 1.0 if k == len(edges) - 1 else total + share
-                self.cum.append(begin + end - 1 + min(total, 1.0))
-                if i < 0:
-                    self.spelt.append([self.vocabulary.bytes_[b] for b in unit[start].encode()])
-                    i = -len(self.spelt)
-                self.edge_piece.append(i)
-                self.edge_to.append(begin + start - 1 if start else -1)
-        self.n_states = begin + len(text)
-        return self.n_states - 1
+    def _learn(self, units: list[str]) -> np.ndarray:
+        """Forward filtering of new units, all together: the state of each one's end."""
+        v = self.vocabulary
+        text = "".join(units)
+        # no piece has a NUL, so the text's own mark is spelt in bytes
+        points = np.frombuffer(text.replace(MARK, "\0").replace(" ", MARK).encode("utf-32-le"), np.uint32)
+        ends = limits(np.array([len(u) for u in units], np.int64))
+        own = np.repeat(np.arange(len(units)), np.diff(ends))
+        start, end, ids = v.matches(points, ends[1:][own])
+        order = np.argsort(end, kind="stable")
+        start, end, ids = start[order], end[order], ids[order]
+        unit_start = ends[:-1][own[start]]
+        weight = v.weights[ids] * v.scale ** (end - start)
+        after = end - unit_start
+        by_place = np.argsort(after, kind="stable")
+        cuts = np.searchsorted(after[by_place], np.arange(1, int(after.max()) + 2))
+        forward, share = np.ones(len(points) + 1), np.empty(len(end))
+        for a, b in zip(cuts[:-1], cuts[1:]):
+            e = by_place[a:b]
+            part = weight[e] * np.where(start[e] == unit_start[e], 1.0, forward[start[e]])
+            group = np.flatnonzero(np.r_[True, end[e][1:] != end[e][:-1]])
+            total = np.add.reduceat(part, group)
+            forward[end[e][group]] = total
+            share[e] = part / np.repeat(total, np.diff(np.r_[group, len(e)]))
+        run = np.cumsum(share)
+        first = np.flatnonzero(np.r_[True, end[1:] != end[:-1]])
+        last = np.r_[first[1:], len(end)] - 1
+        run -= np.repeat(np.r_[0.0, run[last[:-1]]], last - first + 1)
+        run[last] = 1.0
+        states, edges = self.begin.used, self.share.used
+        odd = np.flatnonzero(ids < 0)
+        for j in odd.tolist():
+            ids[j] = -1 - len(self.spelt)
+            self.spelt.append([v.bytes_[x] for x in text[start[j]].encode()])
+        self.begin.add(edges + first)
+        self.share.add(run)
+        self.piece.add(ids)
+        self.to.add(np.where(start == unit_start, -1, states + start - 1))
+        return states + ends[1:] - 1
 
     def sample(self, texts: list[str], keys: np.ndarray, seed: int):
         """Ids of all texts end to end, and the number of each text's."""
-        if self.n_states > KEPT:
+        if self.begin.used > KEPT:
             self.forget()
-        lists = [_pattern().findall(t) for t in texts]
+        lists = [_UNITS.findall(t) for t in texts]
         counts = np.array([len(u) for u in lists], np.int64)
-        known, state = self.known, np.empty(int(counts.sum()), np.int64)
-        for j, unit in enumerate(itertools.chain.from_iterable(lists)):
-            s = known.get(unit)
-            if s is None:
-                s = self._state(unit)
-                known[unit] = s
-            state[j] = s
-        cum, piece, to = np.frombuffer(self.cum), np.frombuffer(self.edge_piece, np.int64), np.frombuffer(self.edge_to, np.int64)
+        flat = list(itertools.chain.from_iterable(lists))
+        known = self.known
+        state = [known.get(u, -1) for u in flat]
+        new = list(dict.fromkeys(u for u, s in zip(flat, state) if s < 0))
+        if new:
+            known.update(zip(new, self._learn(new).tolist()))
+            state = [known[u] if s < 0 else s for u, s in zip(flat, state)]
+        state = np.array(state, np.int64)
+        begin, share, piece, to = (x.room for x in (self.begin, self.share, self.piece, self.to))
         number = ranges(np.zeros(len(counts), np.int64), counts).astype(np.uint64)
         salt = np.repeat(keys, counts) ^ (number * np.uint64(0x9E3779B97F4A7C15))
         alive = np.arange(len(state))
@@ -153,11 +200,15 @@ class Sampler:
         step = 0
         while len(alive):
             u = _uniform(salt[alive] + np.uint64((seed << 20) + step))
-            at = np.searchsorted(cum, state[alive] + u, "right")
+            at = begin[state]
+            ahead = np.flatnonzero(share[at] <= u)
+            while len(ahead):
+                at[ahead] += 1
+                ahead = ahead[share[at[ahead]] <= u[ahead]]
             who.append(alive)
             what.append(piece[at])
-            state[alive] = to[at]
-            alive = alive[to[at] >= 0]
+            state = to[at]
+            alive, state = alive[state >= 0], state[state >= 0]
             step += 1
         return self._written(who, what, counts)
 
@@ -165,7 +216,9 @@ class Sampler:
         """Pieces were drawn from each unit's end to its start: put them in order, and bytes for spelt characters."""
         if not who:
             return np.zeros(0, np.int32), np.zeros(len(counts), np.int64)
-        per = np.bincount(np.concatenate(who), minlength=int(counts.sum()))
+        per = np.zeros(int(counts.sum()), np.int64)
+        for step, w in enumerate(who):
+            per[w] = step + 1
         ends = limits(per)
         out = np.empty(int(ends[-1]), np.int64)
         for step, (w, p) in enumerate(zip(who, what)):
@@ -226,7 +279,7 @@ def encode(docs: DataFrame, columns=("doc_id", "pieces"), name: str = VOCABULARY
                     data = memoryview(flat.astype("<u4").tobytes())
                     out["pieces_crc32"] = pa.array([zlib.crc32(data[4 * a : 4 * b]) for a, b in places], pa.int64())
                 if "lossless" in columns:
-                    spelt = tool.vocabulary.spelt[flat].tolist()
+                    spelt = tool.vocabulary.pieces[flat].tolist()
                     out["lossless"] = pa.array([b"".join(spelt[a:b]) == t.encode() for t, (a, b) in zip(texts, places)], pa.bool_())
                 yield pa.RecordBatch.from_pydict({c: out[c] for c in columns})
 
