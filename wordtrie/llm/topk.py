@@ -20,7 +20,7 @@ from .common import staged
 
 #: Vectors in a block of candidates, and of queries, about.
 CANDIDATES, QUERIES = 8_192, 1_024
-#: Depths at which a query first tests its threshold; each next one is so many times deeper.
+#: Depth at which a query first tests its threshold; each next one is so many times deeper.
 FIRST, DEEPER = 32, 4
 
 
@@ -39,56 +39,62 @@ class SortedLists:
         # ascending order of positions per dimension; the values are those positions'
         self.lists = np.argsort(self.vectors, axis=0, kind="stable").T.copy()
         largest = max(1, int(np.abs(self.vectors).max(initial=0)))
-        # products are whole numbers; doubles hold them exactly while they are small, else 64-bit integers do
-        self.kind = np.float64 if largest**2 * max(1, self.vectors.shape[1]) < 2**50 else np.int64
+        # products are whole numbers: floats hold them exactly while they are small, else 64-bit integers do
+        bound = largest**2 * max(1, self.vectors.shape[1])
+        self.kind = np.float32 if bound < 2**24 else np.float64 if bound < 2**53 else np.int64
         self.scored = self.vectors.astype(self.kind)
         self.reads = 0
 
-    def scores(self, at: np.ndarray, query: np.ndarray) -> np.ndarray:
-        if 4 * len(at) > len(self.ids):  # one pass over all is cheaper than gathering that many rows
-            return (self.scored @ query)[at]
-        return self.scored[at] @ query
-
-    def top(self, own: int, query: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
-        """Positions and scores of the k best but the query's own, by score, then by id."""
+    def read(self, own: int, query: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray] | None:
+        """The k best but the query's own, if the threshold tells so before half of the block has been met; else None."""
         n, dims = len(self.ids), np.flatnonzero(query)
-        weights = query[dims]
-        down = weights > 0
-        q = query.astype(self.kind)
-        seen = np.zeros(n, bool)
-        met, scores = np.zeros(0, np.int64), np.zeros(0, self.kind)
-        depth, before = min(FIRST, n), 0
-        while True:
-            if 4 * depth >= n or not len(dims):
-                fresh = np.flatnonzero(~seen)  # most lists are read through by now: the rest meets as well
-                depth = n
-            else:
-                lists = self.lists[dims]
-                read = np.where(down[:, None], lists[:, n - depth : n - before][:, ::-1], lists[:, before:depth])
-                fresh = np.unique(read)
-                fresh = fresh[~seen[fresh]]
-            seen[fresh] = True
+        weights, q = query[dims], query.astype(self.kind)
+        down, lists = weights > 0, self.lists[dims]
+        seen, met, scores = np.zeros(n, bool), np.zeros(0, np.int64), np.zeros(0, self.kind)
+        depth, before = FIRST, 0
+        while 2 * depth * len(dims) < n and len(dims):
+            fresh = np.zeros(n, bool)
+            fresh[lists[down, n - depth : n - before]] = True
+            fresh[lists[~down, before:depth]] = True
+            fresh &= ~seen
+            seen |= fresh
+            fresh = np.flatnonzero(fresh)
             self.reads += len(fresh)
             fresh = fresh[self.ids[fresh] != own]
-            met, scores = np.concatenate([met, fresh]), np.concatenate([scores, self.scores(fresh, q)])
-            if len(met) > k:
-                least = np.partition(scores, len(scores) - k)[len(scores) - k]
-                keep = scores >= least
-                met, scores = met[keep], scores[keep]
-                if len(met) > 4 * k:
-                    best = np.lexsort((met, -scores))[:k]
-                    met, scores = met[best], scores[best]
-            if depth >= n:
-                break
+            met, scores = np.concatenate([met, fresh]), np.concatenate([scores, self.scored[fresh] @ q])
             if len(met) >= k:
-                at = np.where(down, self.lists[dims, n - depth], self.lists[dims, depth - 1])
-                bound = int((self.vectors[at, dims] * weights).sum())
-                if bound < int(np.sort(scores)[-k]):
-                    break
-            depth, before = min(n, depth * DEEPER), depth
+                at = np.where(down, lists[:, n - depth], lists[:, depth - 1])
+                if int((self.vectors[at, dims] * weights).sum()) < int(np.partition(scores, len(scores) - k)[len(scores) - k]):
+                    return self._best(met, scores, k)
+            depth, before = depth * DEEPER, depth
+        return None
+
+    @staticmethod
+    def _best(met: np.ndarray, scores: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+        if len(met) > k:
+            keep = scores >= np.partition(scores, len(scores) - k)[len(scores) - k]
+            met, scores = met[keep], scores[keep]
         best = np.lexsort((met, -scores))[:k]
         return met[best], scores[best].astype(np.int64)
 
+    def top(self, own: np.ndarray, queries: np.ndarray, k: int) -> list[tuple[np.ndarray, np.ndarray]]:
+        """For each query the positions and scores of its k best, by score, then by id.
+
+        Queries that the threshold hasn't stopped by then have met most of the block, so they read on to the lists' ends
+        together: the scores of all that is left are one matrix product.
+        """
+        found = [self.read(int(o), q, k) for o, q in zip(own, queries)]
+        rest = [j for j, f in enumerate(found) if f is None]
+        every = np.arange(len(self.ids))
+        for begin in range(0, len(rest), 256):
+            part = rest[begin : begin + 256]
+            scores = queries[part].astype(self.kind) @ self.scored.T
+            for j, row in zip(part, scores):
+                other = self.ids != own[j]
+                found[j] = self._best(every[other], row[other], k)
+            self.reads += len(self.ids) * len(part)
+        return found
+
 
 def _meet(k: int):
     def run(key, left: pa.Table, right: pa.Table) -> pa.Table:
@@ -100,8 +106,7 @@ def _meet(k: int):
             if not these:
                 continue
             lists = SortedLists(ids[at], np.array([vectors[i] for i in at], np.int64).reshape(len(at), length))
-            for j in these:
-                where, scores = lists.top(int(queries[j]), wanted[j], k)
+            for j, (where, scores) in zip(these, lists.top(queries[these], np.stack([wanted[j] for j in these]), k)):
                 rows.append((np.full(len(where), queries[j]), lists.ids[where], scores))
         columns = [np.concatenate([r[i] for r in rows]) if rows else np.zeros(0, np.int64) for i in range(3)]
         return pa.table({name: pa.array(c, pa.int64()) for name, c in zip(("query_id", "vec_id", "score"), columns)})
