@@ -22,7 +22,7 @@ FEATURES, BEGINNINGS = 1 << 20, (4, 5, 6)
 #: Labelled rows to learn from, at most: a bounded sample, the rows with the smallest hashes of their doc_id.
 SAMPLE_ROWS = 5_000
 #: Features that learning keeps, and the documents in which such a feature must stand.
-KEPT, LEAST_DOCS = 20_000, 4
+KEPT, LEAST_DOCS = 5_000, 4
 THRESHOLD = 0.3
 #: Log-odds of a sentence before learning: so low that the many sentences of a long clean document stay clean together.
 START = -9.0
@@ -84,8 +84,11 @@ class Model:
         return -np.expm1(-sums(np.logaddexp(0.0, self.sentences(bag)), bag.sentences))
 
 
-def learn(texts: pa.Array, labels: np.ndarray, rounds: int = 80, rate: float = 1.0, penalty: float = 5e-4, weight: float = 3.0) -> Model:
-    """Fit by full-batch gradient steps with per-weight rates and a penalty that drives idle weights to zero."""
+def learn(texts: pa.Array, labels: np.ndarray, rounds: int = 80, rate: float = 1.0, penalty: float = 5e-4, weight: float = 6.0) -> Model:
+    """Fit by full-batch gradient steps with per-weight rates and a penalty that drives idle weights to zero.
+
+    weight is how much more a toxic document counts than a clean one.
+    """
     weights = np.zeros(FEATURES, np.float32)
     labels = np.asarray(labels, np.float64)
     if not len(labels) or not labels.any() or labels.all():
