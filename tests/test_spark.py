@@ -49,7 +49,9 @@ def frame(spark, x):
     return spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "series_id bigint, values array<double>")
 
 
-def test_index_over_random_walks(spark):
+@pytest.mark.parametrize("carried", [50_000, 0])
+def test_index_over_random_walks(spark, monkeypatch, carried):
+    monkeypatch.setattr(search, "CARRIED_NODES", carried)
     x = core.gaussian_walk(np.arange(600), 64, 3)
     p = Params(n=64, w=10, c=8, th=25)
     index = trie.build(frame(spark, x), p, target=60)
