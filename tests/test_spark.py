@@ -60,6 +60,7 @@ def test_index_over_random_walks(spark, monkeypatch, carried):
     want = {(r["query_id"], r["rank"]): r["series_id"] for r in search.scan_knn(index.series, asked, 5).collect()}
     got = {(r["query_id"], r["rank"]): r["series_id"] for r in search.exact_knn_many(index, asked, 5).collect()}
     assert got == want and len(got) == 30
+    assert {(r["query_id"], r["rank"]): r["series_id"] for r in search.exact_knn_many(index, asked, 5, by_word=True).collect()} == want
     one = asked.filter("query_id = 2").first()
     found, counters = search.exact_knn(index, one["values"], 5, batch=4)
     assert [s for _, s in found] == [want[2, r] for r in range(1, 6)] and counters["pages"] >= 1
