@@ -28,7 +28,7 @@ from .common import limits, pieces_of, ranges, single_threaded, vocabulary
 VOCABULARY, SHARPNESS, SEED = "piece_bpe_32k.model", 0.3, 1
 #: States (positions of units) that a worker keeps before it starts over, and the most spaces and other characters of a
 #: unit: a longer run is cut there.
-KEPT, LONGEST = 1 << 20, 32
+KEPT, LONGEST = 1 << 19, 32
 MARK = "▁"
 
 
@@ -134,8 +134,8 @@ class Sampler:
 
     def forget(self) -> None:
         self.known: dict[str, int] = {}
-        self.begin = _Growing(np.int64)  # first edge of each state
-        self.share, self.piece, self.to = _Growing(np.float64), _Growing(np.int64), _Growing(np.int64)
+        self.begin = _Growing(np.int32)  # first edge of each state
+        self.share, self.piece, self.to = _Growing(np.float32), _Growing(np.int32), _Growing(np.int32)
         self.spelt: list[list[int]] = []
 
     def _learn(self, units: list[str]) -> np.ndarray:
@@ -200,14 +200,14 @@ class Sampler:
         step = 0
         while len(alive):
             u = _uniform(salt[alive] + np.uint64((seed << 20) + step))
-            at = begin[state]
+            at = begin[state].astype(np.int64)
             ahead = np.flatnonzero(share[at] <= u)
             while len(ahead):
                 at[ahead] += 1
                 ahead = ahead[share[at[ahead]] <= u[ahead]]
             who.append(alive)
             what.append(piece[at])
-            state = to[at]
+            state = to[at].astype(np.int64)
             alive, state = alive[state >= 0], state[state >= 0]
             step += 1
         return self._written(who, what, counts)
