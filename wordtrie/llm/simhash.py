@@ -34,18 +34,24 @@ def majority(hashes: np.ndarray) -> int:
     return int(np.packbits(2 * ones > len(hashes), bitorder="little").view(np.uint64)[0])
 
 
+def shingle_hashes(data: bytes, shingle: int) -> np.ndarray:
+    """Of each shingle of a text, in order; none of a text without words."""
+    data = b" ".join(data.lower().split())
+    if not data:
+        return np.zeros(0, np.uint64)
+    spaces = np.flatnonzero(np.frombuffer(data, np.uint8) == 32)
+    ends = np.append(spaces, len(data))
+    starts = np.append(0, spaces + 1)
+    n = max(1, len(ends) - shingle + 1)
+    ends = ends[shingle - 1 :] if len(ends) >= shingle else ends[-1:]
+    digest = xxhash.xxh64_intdigest
+    return np.fromiter((digest(data[a:b], SEED) for a, b in zip(starts[:n].tolist(), ends.tolist())), np.uint64, n)
+
+
 def _fingerprints(shingle: int):
     def of(data: bytes) -> int:
-        data = b" ".join(data.lower().split())
-        if not data:
-            return 0
-        spaces = np.flatnonzero(np.frombuffer(data, np.uint8) == 32)
-        ends = np.append(spaces, len(data))
-        starts = np.append(0, spaces + 1)
-        n = max(1, len(ends) - shingle + 1)
-        ends = ends[shingle - 1 :] if len(ends) >= shingle else ends[-1:]
-        digest = xxhash.xxh64_intdigest
-        return majority(np.fromiter((digest(data[a:b], SEED) for a, b in zip(starts[:n].tolist(), ends.tolist())), np.uint64, n))
+        hashes = shingle_hashes(data, shingle)
+        return majority(hashes) if len(hashes) else 0
 
     def run(batches):
         for batch in batches:
