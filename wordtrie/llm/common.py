@@ -80,6 +80,21 @@ def rows_kept(docs: DataFrame, kept: DataFrame) -> DataFrame:
     return docs.join(kept.hint("shuffle_hash"), same, "left_semi")
 
 
+def one_row_kept(docs: DataFrame, kept: DataFrame, group: str) -> DataFrame:
+    """The rows of docs, with all their columns, that stay when each group of kept (doc_id, text_key, group) keeps one row.
+
+    Groups are counted pre-aggregated; only rows of a (doc_id, text_key) that several kept rows have are dealt by it, and
+    each task has reduced them to one row before. Which of them stays, where other columns differ, isn't defined.
+    """
+    chosen = kept.groupBy(group).agg(F.min(F.struct("doc_id", "text_key")).alias("row"), F.count(F.lit(1)).alias("n_rows"))
+    chosen = staged(chosen.select("row.doc_id", "row.text_key", "n_rows"))
+    alone, tied = rows_kept(docs, chosen.filter("n_rows = 1")), chosen.filter("n_rows > 1")
+    if not tied.head(1):
+        return alone
+    again = rows_kept(docs, tied).withColumn("__key", F.xxhash64(F.coalesce("text", F.lit(""))))
+    return alone.unionByName(again.dropDuplicates(["doc_id", "__key"]).drop("__key"))
+
+
 def pieces_of(batch: pa.RecordBatch, column: str = "text", step: int = STEP):
     """Cut an Arrow batch into slices of about step bytes of text (a longer text alone); nulls count as nothing."""
     texts = batch.column(column)

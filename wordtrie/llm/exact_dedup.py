@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACES, attach, groups_of, rows_kept, signed, staged
+from .common import SPACES, attach, groups_of, one_row_kept, rows_kept, signed, staged
 
 #: Slots' flags: a run's last slot, and whether the slot is used.
 RUN_END, USED = np.uint8(1), np.uint8(2)
@@ -217,3 +217,8 @@ def exact_duplicates(docs: DataFrame, per_block: int = 1 << 17, with_key: bool =
 def without_duplicates(docs: DataFrame) -> DataFrame:
     """The rows of docs, with all their columns, that stay; rows that repeat both doc_id and text stay or go together."""
     return rows_kept(docs, exact_duplicates(docs, with_key=True).filter("kept"))
+
+
+def one_of_each(docs: DataFrame) -> DataFrame:
+    """The rows of docs, with all their columns, that stay: exactly one of each group, even where rows repeat both doc_id and text."""
+    return one_row_kept(docs, exact_duplicates(docs, with_key=True).filter("kept"), "text_sha256")
