@@ -149,8 +149,28 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
+class Growing:
+    """An array that is appended to, with or without first values."""
+
+    def __init__(self, kind, *first):
+        self.room, self.used = np.zeros(1 << 16, kind), 0
+        for value in first:
+            self.add(value)
+
+    def add(self, values) -> None:
+        need = self.used + np.size(values)
+        if need > len(self.room):
+            self.room = np.concatenate([self.room, np.zeros(max(len(self.room), need - len(self.room)), self.room.dtype)])
+        self.room[self.used : need] = values
+        self.used = need
+
+
 class Rolling:
-    """Polynomial hashes modulo 2**64 of any range of a symbol array, from prefix sums."""
+    """Polynomial hashes modulo 2**64 of any range of a symbol array, from prefix sums.
+
+    Some ranges that differ share a hash by construction, so it may bring things together or choose among them, but what is
+    equal is decided by the symbols or a digest of them.
+    """
 
     BASE = 0x9E3779B97F4A7C15
     _powers: tuple[np.ndarray, np.ndarray] | None = None

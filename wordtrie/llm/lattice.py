@@ -1,10 +1,11 @@
 """SentencePiece encoding by forward filtering and backward sampling, and lossless decoding.
 
 A text's lattice has all vocabulary pieces that match somewhere in it. Pieces don't cross from a word into the next, so
-the lattice falls into units (spaces and the word after them, LONGEST characters of each at most; a line break stands alone) that are sampled
+the lattice falls into units (spaces and the word after them, however many; a line break stands alone) that are sampled
 independently. Forward filtering gives each position of a unit the total weight of its prefixes; backward sampling
-draws the last piece in proportion to the weight of what it leaves, and so on down to the start. Units are filtered
-once and kept; sampling runs over all units of a batch at once. Uniform numbers come from a hash of the row's key and
+draws the last piece in proportion to the weight of what it leaves, and so on down to the start. Units of up to SHORT characters are filtered
+once and kept, and sampling runs over all those of a batch at once; a longer one is filtered in logarithms, BLOCK characters at a
+time, keeps one number a character, and finds its edges again on the way back. Uniform numbers come from a hash of the row's key and
 the unit's and the step's numbers, so a row's segmentation doesn't depend on how rows are dealt.
 
 Piece weights are (2 + rank) ** -sharpness, the vocabulary's merge order standing for frequency; a byte piece
@@ -15,6 +16,7 @@ a U+2581 in the text itself is spelt in bytes, so decoding gives back every text
 from __future__ import annotations
 
 import itertools
+import math
 import re
 import zlib
 
@@ -23,12 +25,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import limits, pieces_of, ranges, single_threaded, vocabulary
+from .common import Growing, limits, pieces_of, ranges, single_threaded, vocabulary
 
 VOCABULARY, SHARPNESS, SEED = "piece_bpe_32k.model", 0.3, 1
-#: States (positions of units) that a worker keeps before it starts over, and the most spaces and other characters of a
-#: unit: a longer run is cut there.
-KEPT, LONGEST = 1 << 19, 32
+#: States (positions of units) that a worker keeps before it starts over; characters of a unit that is filtered with
+#: others (products of so many weights stay within floats), and of a block of a longer one.
+KEPT, SHORT, BLOCK = 1 << 19, 200, 1 << 14
 MARK = "▁"
 
 
@@ -58,6 +60,7 @@ class Vocabulary:
             self.ids[piece] = i
             self.weights[i] = (2.0 + rank) ** -sharpness
         self.weights[-1] = (2.0 + len(plain)) ** -sharpness
+        self.longest = max(map(len, self.ids))
         #: Factor per character that keeps the products of a unit's weights within range; it cancels in all shares.
         self.scale = self.weights[-1] ** -0.5
         nodes, ends = {"": 0}, [-1]
@@ -104,21 +107,7 @@ class Vocabulary:
         return np.concatenate(starts), np.concatenate(ends), np.concatenate(ids)
 
 
-_UNITS = re.compile(rf"\n| {{1,{LONGEST}}}[^ \n]{{0,{LONGEST}}}|[^ \n]{{1,{LONGEST}}}")
-
-
-class _Growing:
-    """An array that is appended to."""
-
-    def __init__(self, kind):
-        self.room, self.used = np.zeros(1 << 16, kind), 0
-
-    def add(self, values: np.ndarray) -> None:
-        need = self.used + len(values)
-        if need > len(self.room):
-            self.room = np.concatenate([self.room, np.zeros(max(len(self.room), len(values)), self.room.dtype)])
-        self.room[self.used : need] = values
-        self.used = need
+_UNITS = re.compile(r"\n| +[^ \n]*|[^ \n]+")
 
 
 class Sampler:
@@ -134,16 +123,15 @@ class Sampler:
 
     def forget(self) -> None:
         self.known: dict[str, int] = {}
-        self.begin = _Growing(np.int32)  # first edge of each state
-        self.share, self.piece, self.to = _Growing(np.float32), _Growing(np.int32), _Growing(np.int32)
+        self.begin = Growing(np.int32)  # first edge of each state
+        self.share, self.piece, self.to = Growing(np.float32), Growing(np.int32), Growing(np.int32)
         self.spelt: list[list[int]] = []
 
     def _learn(self, units: list[str]) -> np.ndarray:
         """Forward filtering of new units, all together: the state of each one's end."""
         v = self.vocabulary
         text = "".join(units)
-        # no piece has a NUL, so the text's own mark is spelt in bytes
-        points = np.frombuffer(text.replace(MARK, "\0").replace(" ", MARK).encode("utf-32-le"), np.uint32)
+        points = _points(text)
         ends = limits(np.array([len(u) for u in units], np.int64))
         own = np.repeat(np.arange(len(units)), np.diff(ends))
         start, end, ids = v.matches(points, ends[1:][own])
@@ -180,22 +168,24 @@ class Sampler:
 
     def sample(self, texts: list[str], keys: np.ndarray, seed: int):
         """Ids of all texts end to end, and the number of each text's."""
-        if self.begin.used > KEPT:
+        if self.begin.used + len(self.spelt) > KEPT:
             self.forget()
         lists = [_UNITS.findall(t) for t in texts]
         counts = np.array([len(u) for u in lists], np.int64)
         flat = list(itertools.chain.from_iterable(lists))
         known = self.known
+        long = [j for j, u in enumerate(flat) if len(u) > SHORT]
         state = [known.get(u, -1) for u in flat]
-        new = list(dict.fromkeys(u for u, s in zip(flat, state) if s < 0))
+        new = list(dict.fromkeys(u for u, s in zip(flat, state) if s < 0 and len(u) <= SHORT))
         if new:
             known.update(zip(new, self._learn(new).tolist()))
-            state = [known[u] if s < 0 else s for u, s in zip(flat, state)]
+            state = [known.get(u, -1) if s < 0 else s for u, s in zip(flat, state)]
         state = np.array(state, np.int64)
         begin, share, piece, to = (x.room for x in (self.begin, self.share, self.piece, self.to))
         number = ranges(np.zeros(len(counts), np.int64), counts).astype(np.uint64)
         salt = np.repeat(keys, counts) ^ (number * np.uint64(0x9E3779B97F4A7C15))
-        alive = np.arange(len(state))
+        alive = np.arange(len(state)) if not long else np.flatnonzero(state >= 0)
+        state = state[alive]
         who, what = [], []
         step = 0
         while len(alive):
@@ -210,19 +200,79 @@ class Sampler:
             state = to[at].astype(np.int64)
             alive, state = alive[state >= 0], state[state >= 0]
             step += 1
-        return self._written(who, what, counts)
-
-    def _written(self, who, what, counts):
-        """Pieces were drawn from each unit's end to its start: put them in order, and bytes for spelt characters."""
-        if not who:
+        return self._written(who, what, counts, {j: self._long(flat[j], int(salt[j]), seed) for j in long})
+
+    def _long(self, unit: str, salt: int, seed: int) -> np.ndarray:
+        """The pieces of one long unit in order; a spelt character's as in the tables."""
+        v, points, n = self.vocabulary, _points(unit), len(unit)
+        with np.errstate(divide="ignore"):
+            logs = np.log(v.weights)  # pieces that match have weights
+        forward = np.zeros(n + 1)
+
+        def edges(begin: int, end: int):
+            """Start, end and id of the pieces that end in a block, by their ends."""
+            first = max(0, begin - v.longest)
+            start, stop, ids = v.matches(points[first:end], np.full(end - first, end - first))
+            keep = np.flatnonzero(stop + first > begin)
+            keep = keep[np.argsort(stop[keep], kind="stable")]
+            return start[keep] + first, stop[keep] + first, ids[keep]
+
+        for begin in range(0, n, BLOCK):
+            start, stop, ids = edges(begin, min(n, begin + BLOCK))
+            weight = logs[ids].tolist()
+            held = [*forward[max(0, begin - v.longest) : begin + 1].tolist()]
+            base, at = begin + 1 - len(held), 0
+            start, stop = start.tolist(), stop.tolist()
+            while at < len(stop):
+                here, parts = stop[at], []
+                while at < len(stop) and stop[at] == here:
+                    parts.append(held[start[at] - base] + weight[at])
+                    at += 1
+                most = max(parts)
+                held.append(most + math.log(sum(math.exp(x - most) for x in parts)))
+            forward[begin + 1 : min(n, begin + BLOCK) + 1] = held[begin + 1 - base :]
+        out, here, step = [], n, 0
+        while here:
+            begin = (here - 1) // BLOCK * BLOCK
+            start, stop, ids = edges(begin, here)
+            first = np.searchsorted(stop, np.arange(begin, here + 2)).tolist()
+            share = np.exp(forward[start] + logs[ids] - forward[stop]).tolist()
+            begins, ids, block = start.tolist(), ids.tolist(), here - begin
+            draw = _uniform(np.uint64(salt) + np.uint64(seed << 20) + np.arange(step, step + block, dtype=np.uint64)).tolist()
+            used = 0
+            while here > begin:
+                low, high = first[here - begin], first[here - begin + 1]
+                u, at = draw[used] * sum(share[low:high]), low
+                while at < high - 1 and share[at] <= u:
+                    u -= share[at]
+                    at += 1
+                one = ids[at]
+                if one < 0:
+                    one = -1 - len(self.spelt)
+                    self.spelt.append([v.bytes_[x] for x in unit[begins[at]].encode()])
+                out.append(one)
+                here, used = begins[at], used + 1
+            step += used
+        return np.array(out[::-1], np.int64)
+
+    def _written(self, who, what, counts, whole):
+        """Pieces were drawn from each unit's end to its start: put them in order, and bytes for spelt characters.
+
+        whole: pieces of the units that were drawn alone.
+        """
+        if not who and not whole:
             return np.zeros(0, np.int32), np.zeros(len(counts), np.int64)
         per = np.zeros(int(counts.sum()), np.int64)
         for step, w in enumerate(who):
             per[w] = step + 1
+        for j, own in whole.items():
+            per[j] = len(own)
         ends = limits(per)
         out = np.empty(int(ends[-1]), np.int64)
         for step, (w, p) in enumerate(zip(who, what)):
             out[ends[w + 1] - 1 - step] = p
+        for j, own in whole.items():
+            out[ends[j] : ends[j + 1]] = own
         sizes = np.ones(len(out), np.int64)
         odd = np.flatnonzero(out < 0)
         sizes[odd] = [len(self.spelt[-int(i) - 1]) for i in out[odd]]
@@ -236,6 +286,11 @@ class Sampler:
         return flat, np.diff(at)
 
 
+def _points(text: str) -> np.ndarray:
+    """Code points of a text as pieces have them; no piece has a NUL, so the text's own mark is spelt in bytes."""
+    return np.frombuffer(text.replace(MARK, "\0").replace(" ", MARK).encode("utf-32-le"), np.uint32)
+
+
 def _uniform(x: np.ndarray) -> np.ndarray:
     """Numbers in [0, 1) from 64-bit values: the splitmix64 finaliser."""
     x = x + np.uint64(0x9E3779B97F4A7C15)

@@ -1,9 +1,9 @@
 """Byte-level BPE over whole batches: pre-tokens by array operations, their tokens from tables and caches.
 
 The split is that of the byte-level pre-tokenizer: contractions, runs of letters, of digits or of other signs with one
-space before them, and white space. Characters are classified once, runs are found by comparing neighbours, and each
-pre-token gets a 64-bit hash of its characters and a 32-bit check of its length and ends. Known pre-tokens are
-found in a direct-mapped table; the others are encoded once each by the tokenizers library, and kept.
+space before them, and white space. Characters are classified once and runs are found by comparing neighbours. Known
+pre-tokens are numbered, with their characters; a hash leads to a slot with a number, and all characters of the text are compared
+with the number's before it counts. The others are encoded once each by the tokenizers library, and kept.
 """
 
 from __future__ import annotations
@@ -14,11 +14,11 @@ import sys
 import numpy as np
 import pyarrow as pa
 
-from .common import Rolling, limits, ranges, single_threaded, text_bytes, vocabulary
+from .common import Growing, Rolling, limits, ranges, single_threaded, text_bytes, vocabulary
 
 LETTER, NUMBER, SPACE, OTHER = 1, 2, 3, 0
-#: Pre-tokens that a worker keeps beyond its direct-mapped table, and the bits of that table's slots.
-KEPT, SLOT_BITS = 4_000_000, 21
+#: Pre-tokens from which a worker starts over before the next slice of texts, and the bits of its direct-mapped table's slots.
+KEPT, SLOT_BITS = 1_000_000, 20
 
 
 @functools.cache
@@ -87,10 +87,20 @@ def split(points: np.ndarray, ends: np.ndarray) -> np.ndarray:
     return np.flatnonzero(mark)
 
 
+def keys_of(points: np.ndarray, start: np.ndarray) -> np.ndarray:
+    """A hash of each pre-token. Different pre-tokens may share one, so it decides nothing alone."""
+    return Rolling(salts()[points]).of(start, np.append(start[1:], len(points)))
+
+
+def spelt(points: np.ndarray, start: np.ndarray, which: np.ndarray) -> list[str]:
+    data, end = points.tobytes(), np.append(start[1:], len(points))
+    return [data[4 * a : 4 * b].decode("utf-32-le") for a, b in zip(start[which].tolist(), end[which].tolist())]
+
+
 class Pretokens:
-    """Values of pre-tokens (token counts, or positions in a pool of ids), known or found."""
+    """Numbers of pre-tokens, known or found, and for each number its token count or ids."""
 
-    def __init__(self, name: str, frequent: tuple[np.ndarray, np.ndarray, np.ndarray] | None = None, with_ids: bool = False):
+    def __init__(self, name: str, with_ids: bool = False):
         single_threaded()
         from tokenizers import Tokenizer
 
@@ -102,70 +112,81 @@ class Pretokens:
         rest = [b for b in range(256) if b not in byte_signs]
         self.signs = {b: chr(b) for b in byte_signs} | {b: chr(256 + i) for i, b in enumerate(rest)}
         self.latin = {b: self.signs[b] for b in range(256)}
-        self.keys = np.zeros(1 << SLOT_BITS, np.uint64)
-        self.checks = np.zeros(1 << SLOT_BITS, np.uint32)
-        self.values = np.full(1 << SLOT_BITS, -1, np.int32)
-        self.kept: dict[tuple[int, int], int] = {}
-        self.pool, self.used = np.zeros(1 << 16, np.uint16), 0
-        self.limits, self.known = np.zeros(1 << 16, np.int64), 0  # where in the pool each known pre-token ends
-        if frequent is not None:
-            self._place(*frequent)
-
-    def _place(self, keys: np.ndarray, checks: np.ndarray, values: np.ndarray) -> None:
-        at = (keys >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
-        self.keys[at], self.checks[at], self.values[at] = keys, checks, values
-
-    def _encode(self, piece: str) -> int:
+        self._forget()
+
+    def _forget(self) -> None:
+        """Start over with an empty cache: memory stays bounded, results are the same."""
+        self.numbers: dict[str, int] = {}
+        self.slots = np.full(1 << SLOT_BITS, -1, np.int32)
+        #: characters of all numbers end to end, and where each one's end; so for ids; or the token counts
+        self.characters, self.ends = Growing(np.uint32), Growing(np.int64, 0)
+        self.pool, self.id_ends, self.sizes = Growing(np.uint32), Growing(np.int64, 0), Growing(np.int64)
+        self.placed = None
+
+    def tokens(self, piece: str) -> list:
         signs = piece.replace(" ", self.latin[32]) if piece.isascii() and piece.isprintable() else piece.encode().decode("latin-1").translate(self.latin)
-        tokens = self.model.tokenize(signs)
-        if not self.with_ids:
-            return len(tokens)
-        if len(tokens) + self.used > len(self.pool):
-            self.pool = np.concatenate([self.pool, np.zeros(max(len(self.pool), len(tokens)), np.uint16)])
-        self.pool[self.used : self.used + len(tokens)] = [t.id for t in tokens]
-        self.used += len(tokens)
-        self.known += 1
-        if self.known >= len(self.limits):
-            self.limits = np.concatenate([self.limits, np.zeros(len(self.limits), np.int64)])
-        self.limits[self.known] = self.used
-        return self.known - 1
-
-    def hashed(self, points: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        end = np.append(start[1:], len(points))
-        keys = Rolling(salts()[points]).of(start, end)
-        checks = ((end - start).astype(np.uint32) << np.uint32(16)) ^ (points[start] << np.uint32(8)) ^ points[end - 1]
-        return keys, checks
+        return self.model.tokenize(signs)
+
+    def _number(self, piece: str, count: int | None = None) -> int:
+        number = self.numbers.get(piece)
+        if number is None:
+            number = self.numbers[piece] = len(self.numbers)
+            self.characters.add(np.frombuffer(piece.encode("utf-32-le"), np.uint32))
+            self.ends.add(self.characters.used)
+            if self.with_ids:
+                self.pool.add(np.array([t.id for t in self.tokens(piece)], np.uint32))
+                self.id_ends.add(self.pool.used)
+            else:
+                self.sizes.add(len(self.tokens(piece)) if count is None else count)
+        return number
+
+    def know(self, frequent: tuple[list[str], list[int]], mark) -> None:
+        """Place pre-tokens whose counts are known, unless those marked so are placed already."""
+        if self.placed == mark or self.with_ids:
+            return
+        pieces, counts = frequent
+        numbers = [self._number(p, c) for p, c in zip(pieces, counts)]
+        if pieces:
+            points = np.frombuffer("".join(pieces).encode("utf-32-le"), np.uint32)
+            self.slots[self._slots(keys_of(points, limits(np.array([len(p) for p in pieces]))[:-1]))] = numbers
+        self.placed = mark
+
+    @staticmethod
+    def _slots(keys: np.ndarray) -> np.ndarray:
+        return (keys >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
+
+    def _same(self, points: np.ndarray, start: np.ndarray, size: np.ndarray, numbers: np.ndarray) -> np.ndarray:
+        """Whether pre-tokens have the characters of the numbers (none: -1)."""
+        ends = self.ends.room
+        begin = ends[numbers]
+        ok = (numbers >= 0) & (ends[numbers + 1] - begin == size)
+        at = np.flatnonzero(ok)
+        if len(at):
+            differ = points[ranges(start[at], size[at])] != self.characters.room[ranges(begin[at], size[at])]
+            ok[at[np.add.reduceat(differ, limits(size[at])[:-1], dtype=np.int64) > 0]] = False
+        return ok
 
     def look_up(self, points: np.ndarray, start: np.ndarray) -> np.ndarray:
+        """The number of each pre-token."""
         if not len(start):
             return np.zeros(0, np.int32)
-        keys, checks = self.hashed(points, start)
-        at = (keys >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
-        out = self.values[at]
-        miss = np.flatnonzero((self.keys[at] != keys) | (self.checks[at] != checks) | (out < 0))
+        if len(self.numbers) > KEPT:
+            self._forget()
+        keys, size = keys_of(points, start), np.diff(start, append=len(points))
+        slot = self._slots(keys)
+        out = self.slots[slot]
+        miss = np.flatnonzero(~self._same(points, start, size, out))
         if len(miss):
             _, first, back = np.unique(keys[miss], return_index=True, return_inverse=True)
-            where = miss[first]
-            end = np.append(start[1:], len(points))
-            found = np.empty(len(where), np.int32)
-            data = points.tobytes()
-            if len(self.kept) + len(where) > KEPT:
-                self._forget()
-                return self.look_up(points, start)
-            for i, (j, key, check) in enumerate(zip(where.tolist(), keys[where].tolist(), checks[where].tolist())):
-                value = self.kept.get((key, check))
-                if value is None:
-                    value = self.kept[key, check] = self._encode(data[4 * int(start[j]) : 4 * int(end[j])].decode("utf-32-le"))
-                found[i] = value
-            self._place(keys[where], checks[where], found)
+            one = miss[first]
+            found = np.array([self._number(p) for p in spelt(points, start, one)], np.int32)
+            self.slots[slot[one]] = found
             out[miss] = found[back]
+            # pre-tokens with the key of another one
+            odd = miss[~self._same(points, start[miss], size[miss], out[miss])]
+            out[odd] = [self._number(p) for p in spelt(points, start, odd)]
         return out
 
-    def _forget(self) -> None:
-        """Start over with an empty cache: memory stays bounded, results are the same."""
-        self.kept, self.used, self.known = {}, 0, 0
-        self.values[:] = -1
-
     def odd(self, texts: pa.Array) -> np.ndarray:
         """Which texts hold one of the vocabulary's special strings: the library encodes those whole."""
         flat, ends = text_bytes(texts)
@@ -181,28 +202,27 @@ class Pretokens:
     def counts(self, texts: pa.Array) -> np.ndarray:
         points, ends = characters(texts)
         start = split(points, ends)
-        total = limits(self.look_up(points, start))
-        first = np.searchsorted(start, ends)
-        out = total[first[1:]] - total[first[:-1]]
+        total = limits(self.sizes.room[self.look_up(points, start)])
+        out = np.diff(total[np.searchsorted(start, ends)])
         for i in np.flatnonzero(self.odd(texts)):
             out[i] = len(self.whole.encode(texts[int(i)].as_py(), add_special_tokens=False).ids)
         return out
 
     def ids(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-        """All ids end to end as uint16, and the number of each text's."""
+        """All ids end to end, and the number of each text's."""
         points, ends = characters(texts)
         start = split(points, ends)
         at = self.look_up(points, start)
-        begin = self.limits[at]
-        sizes = self.limits[at + 1] - begin
-        flat = self.pool[ranges(begin, sizes)]
+        begin = self.id_ends.room[at]
+        sizes = self.id_ends.room[at + 1] - begin
+        flat = self.pool.room[ranges(begin, sizes)]
         total = limits(sizes)[np.searchsorted(start, ends)]
         counts = np.diff(total)
         odd = np.flatnonzero(self.odd(texts))
         if len(odd):
             parts = np.split(flat, total[1:-1])
             for i in odd:
-                parts[i] = np.array(self.whole.encode(texts[int(i)].as_py(), add_special_tokens=False).ids, np.uint16)
+                parts[i] = np.array(self.whole.encode(texts[int(i)].as_py(), add_special_tokens=False).ids, np.uint32)
                 counts[i] = len(parts[i])
             flat = np.concatenate(parts)
         return flat, counts
@@ -211,12 +231,11 @@ class Pretokens:
 _workers: dict[tuple, Pretokens] = {}
 
 
-def worker(name: str, frequent=None, with_ids: bool = False) -> Pretokens:
+def worker(name: str, with_ids: bool = False) -> Pretokens:
     """This process's own tables: Python workers are reused, so they serve later tasks as well."""
-    key = (name, with_ids)
-    if key not in _workers:
-        _workers[key] = Pretokens(name, frequent, with_ids)
-    return _workers[key]
+    if (name, with_ids) not in _workers:
+        _workers[name, with_ids] = Pretokens(name, with_ids)
+    return _workers[name, with_ids]
 
 
 assert sys.byteorder == "little"

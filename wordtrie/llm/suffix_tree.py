@@ -87,7 +87,7 @@ def suffix_tree(symbols: Symbols, strings: list[bytes], reach: Reach) -> None:
 def remove_repeats(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, texts: bool = True, large: int = LARGE) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256, kept (the remaining words, joined by a space) for each row of docs (doc_id, text).
 
-    Words are what stands between the characters [\\x20\\x09-\\x0D], unchanged, and are compared by 64-bit hashes. Removes every word that lies in a
+    Words are what stands between the characters [\\x20\\x09-\\x0D], unchanged. Removes every word that lies in a
     window of window words whose sequence also starts anywhere else, in the same text or in another; windows never cross
     texts and are judged on the input. A null or blank text has no words; texts shorter than window keep all; rows that
     repeat a text remove each other whole if it has window words; a null doc_id is kept as it is. Other columns are ignored, and an

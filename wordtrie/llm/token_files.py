@@ -85,8 +85,8 @@ def _writer(name: str, end_id: int, kind: str, chunk_ids: int):
 
         for batch in batches:
             for rows in pieces_of(batch):
-                ids, counts = worker(name, with_ids=True).ids(rows.column("text"))
-                parts.append(np.insert(ids.astype(np.uint32), np.cumsum(counts), end_id))
+                ids, counts = worker(name, True).ids(rows.column("text"))
+                parts.append(np.insert(ids, np.cumsum(counts), end_id))
                 doc_ids.append(rows.column("doc_id"))
                 lengths.append(counts + 1)
                 n += int(counts.sum()) + len(counts)
