@@ -1,11 +1,12 @@
 """Exact top-k by inner product with the threshold algorithm over sorted per-dimension lists.
 
-Candidates and queries are dealt into blocks by hash, and every pair of a query block and a candidate block is one
-bounded piece of work; that is how a stated set of queries meets all rows. In a candidate block, each dimension's values
-form a sorted list that queries read from the end that suits their sign. A query reads all lists to one depth,
-scores whatever it meets for the first time, and stops when the sum of the values at that depth, weighted by the
-query, is below its k-th best score: no unseen candidate can reach it. Ties need "below", not "at most". The k best
-of each pair of blocks are then merged per query.
+Queries go past the candidates in blocks: a block of queries has a fixed size and is broadcast, and every task reads its
+candidates once, with no shuffle, in blocks of their own. In a candidate block each dimension's values form a sorted list, which a query
+reads from the end that suits its sign. A round reads all lists of a query to one depth and scores whatever it meets for the first
+time; the query is done with the block when the sum of the values at that depth, weighted by the query, is below its k-th
+best score (no unseen candidate can reach it; ties need "below", not "at most") or when nothing is unseen. Rounds are
+made for all queries together, and a task's k best go on to its next block, so a block may stop a query before its first
+read. Only the k best of each task are shuffled.
 """
 
 from __future__ import annotations
@@ -16,12 +17,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import staged
+from .common import scratch, staged
 
-#: Vectors in a block of candidates, and of queries, about.
-CANDIDATES, QUERIES = 8_192, 1_024
-#: Depth at which a query first tests its threshold; each next one is so many times deeper.
-FIRST, DEEPER = 32, 4
+#: Candidates whose lists are sorted together, queries that are broadcast at a time, and queries whose rounds are made together.
+CANDIDATES, QUERIES, TOGETHER = 8_192, 16_384, 64
+#: Depth of the first round; each next one is so many times deeper.
+FIRST, DEEPER = 16, 4
 
 
 def quantised(vectors: DataFrame, scale: int = 64) -> DataFrame:
@@ -31,103 +32,173 @@ def quantised(vectors: DataFrame, scale: int = 64) -> DataFrame:
 
 
 class SortedLists:
-    """The candidates of one block (of one length), with a sorted list of each dimension."""
+    """The candidates of one block, with a sorted list of each dimension."""
 
     def __init__(self, ids: np.ndarray, vectors: np.ndarray):
-        order = np.argsort(ids, kind="stable")
-        self.ids, self.vectors = ids[order], vectors[order]
-        # ascending order of positions per dimension; the values are those positions'
-        self.lists = np.argsort(self.vectors, axis=0, kind="stable").T.copy()
-        largest = max(1, int(np.abs(self.vectors).max(initial=0)))
-        # products are whole numbers: floats hold them exactly while they are small, else 64-bit integers do
-        bound = largest**2 * max(1, self.vectors.shape[1])
-        self.kind = np.float32 if bound < 2**24 else np.float64 if bound < 2**53 else np.int64
-        self.scored = self.vectors.astype(self.kind)
-        self.reads = 0
-
-    def read(self, own: int, query: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray] | None:
-        """The k best but the query's own, if the threshold tells so before half of the block has been met; else None."""
-        n, dims = len(self.ids), np.flatnonzero(query)
-        weights, q = query[dims], query.astype(self.kind)
-        down, lists = weights > 0, self.lists[dims]
-        seen, met, scores = np.zeros(n, bool), np.zeros(0, np.int64), np.zeros(0, self.kind)
-        depth, before = FIRST, 0
-        while 2 * depth * len(dims) < n and len(dims):
-            fresh = np.zeros(n, bool)
-            fresh[lists[down, n - depth : n - before]] = True
-            fresh[lists[~down, before:depth]] = True
-            fresh &= ~seen
-            seen |= fresh
-            fresh = np.flatnonzero(fresh)
-            self.reads += len(fresh)
-            fresh = fresh[self.ids[fresh] != own]
-            met, scores = np.concatenate([met, fresh]), np.concatenate([scores, self.scored[fresh] @ q])
-            if len(met) >= k:
-                at = np.where(down, lists[:, n - depth], lists[:, depth - 1])
-                if int((self.vectors[at, dims] * weights).sum()) < int(np.partition(scores, len(scores) - k)[len(scores) - k]):
-                    return self._best(met, scores, k)
-            depth, before = depth * DEEPER, depth
-        return None
-
-    @staticmethod
-    def _best(met: np.ndarray, scores: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
-        if len(met) > k:
-            keep = scores >= np.partition(scores, len(scores) - k)[len(scores) - k]
-            met, scores = met[keep], scores[keep]
-        best = np.lexsort((met, -scores))[:k]
-        return met[best], scores[best].astype(np.int64)
-
-    def top(self, own: np.ndarray, queries: np.ndarray, k: int) -> list[tuple[np.ndarray, np.ndarray]]:
-        """For each query the positions and scores of its k best, by score, then by id.
-
-        Queries that the threshold hasn't stopped by then have met most of the block, so they read on to the lists' ends
-        together: the scores of all that is left are one matrix product.
-        """
-        found = [self.read(int(o), q, k) for o, q in zip(own, queries)]
-        rest = [j for j, f in enumerate(found) if f is None]
-        every = np.arange(len(self.ids))
-        for begin in range(0, len(rest), 256):
-            part = rest[begin : begin + 256]
-            scores = queries[part].astype(self.kind) @ self.scored.T
-            for j, row in zip(part, scores):
-                other = self.ids != own[j]
-                found[j] = self._best(every[other], row[other], k)
-            self.reads += len(self.ids) * len(part)
-        return found
-
-
-def _meet(k: int):
-    def run(key, left: pa.Table, right: pa.Table) -> pa.Table:
-        ids, vectors = _arrays(left)
-        queries, wanted = _arrays(right)
-        rows: list[tuple[np.ndarray, ...]] = []
-        for length, at in _by_length(vectors).items():
-            these = [j for j, v in enumerate(wanted) if len(v) == length]
-            if not these:
-                continue
-            lists = SortedLists(ids[at], np.array([vectors[i] for i in at], np.int64).reshape(len(at), length))
-            for j, (where, scores) in zip(these, lists.top(queries[these], np.stack([wanted[j] for j in these]), k)):
-                rows.append((np.full(len(where), queries[j]), lists.ids[where], scores))
-        columns = [np.concatenate([r[i] for r in rows]) if rows else np.zeros(0, np.int64) for i in range(3)]
-        return pa.table({name: pa.array(c, pa.int64()) for name, c in zip(("query_id", "vec_id", "score"), columns)})
-
-    return run
-
-
-def _arrays(rows: pa.Table) -> tuple[np.ndarray, list[np.ndarray]]:
-    column = rows.column("v").combine_chunks()
-    column = column.chunk(0) if isinstance(column, pa.ChunkedArray) and column.num_chunks else column
+        self.ids, self.vectors = ids, vectors
+        #: positions by ascending value, one row a dimension
+        self.lists = np.argsort(vectors, axis=0, kind="stable").T.copy()
+        self.largest = int(np.abs(vectors).max(initial=0))
+        self._as: dict[type, np.ndarray] = {}
+        self._ends: dict[int, np.ndarray] = {}
+
+    def met(self, queries: np.ndarray, depth: int) -> np.ndarray:
+        """Which candidates stand among the first depth of a list that a query reads: a product of signs and lists' ends."""
+        n, dims = self.vectors.shape
+        if depth == n:
+            return np.ones((len(queries), n), bool)
+        if depth not in self._ends:
+            ends = np.zeros((2 * dims, n), np.float32)
+            for j, own in enumerate(self.lists):
+                ends[j, own[n - depth :]] = 1
+                ends[dims + j, own[:depth]] = 1
+            self._ends[depth] = ends
+        return np.concatenate([queries > 0, queries < 0], axis=1).astype(np.float32) @ self._ends[depth] > 0
+
+    def scores(self, queries: np.ndarray, rows: np.ndarray) -> np.ndarray:
+        """Inner products as integers. Floats hold all partial sums exactly while they are small; beyond that integers do it."""
+        bound = self.largest * int(np.abs(queries).max(initial=0)) * max(1, self.vectors.shape[1])
+        kind = np.float32 if bound < 2**24 else np.float64 if bound < 2**53 else np.int64
+        if kind not in self._as:
+            self._as[kind] = self.vectors.astype(kind)
+        held = self._as[kind] if len(rows) == len(self.ids) else self._as[kind][rows]
+        return (queries.astype(kind) @ held.T).astype(np.int64)
+
+
+class Best:
+    """The k best of each query so far, by score, then by id. stops and reads count blocks left early and candidates scored."""
+
+    def __init__(self, own: np.ndarray, queries: np.ndarray, k: int):
+        self.own, self.queries, self.k = own, queries, k
+        self.ids, self.scores = np.zeros((len(own), k), np.int64), np.zeros((len(own), k), np.int64)
+        self.held = np.zeros(len(own), np.int64)
+        self.stops, self.reads, self.blocks = (np.zeros(len(own), np.int64) for _ in range(3))
+
+    def add(self, rows: np.ndarray, ids: np.ndarray, scores: np.ndarray) -> None:
+        """Candidates of some queries (rows of queries, in order, repeated as often as they have candidates)."""
+        if not len(rows):
+            return
+        which = np.unique(rows)
+        held = self.held[which]
+        old = np.repeat(which, held), np.concatenate([self.ids[q, :n] for q, n in zip(which, held)]), np.concatenate([self.scores[q, :n] for q, n in zip(which, held)])
+        rows, ids, scores = (np.concatenate(pair) for pair in zip(old, (rows, ids, scores)))
+        order = np.lexsort((ids, -scores, rows))
+        rows, ids, scores = rows[order], ids[order], scores[order]
+        first = np.searchsorted(rows, which)
+        place = np.arange(len(rows)) - np.repeat(first, np.diff(np.append(first, len(rows))))
+        keep = place < self.k
+        rows, place = rows[keep], place[keep]
+        self.ids[rows, place], self.scores[rows, place] = ids[keep], scores[keep]
+        self.held[which] = np.minimum(self.k, np.diff(np.append(first, len(order))))
+
+    def meet(self, block: SortedLists) -> None:
+        for at in range(0, len(self.own), TOGETHER):
+            self._rounds(block, np.arange(at, min(at + TOGETHER, len(self.own))))
+
+    def _rounds(self, block: SortedLists, live: np.ndarray) -> None:
+        n, dims = block.vectors.shape
+        self.blocks[live] += 1
+        unseen = np.ones((len(live), n), bool)
+        base = live[0]
+        before, depth = 0, min(FIRST, n)
+        while True:
+            full = self.held[live] == self.k
+            # what an unseen candidate can reach: at depth 0 the lists' first values count
+            edge = max(before - 1, 0)
+            low, high = (block.vectors[block.lists[:, x], np.arange(dims)] for x in (edge, n - 1 - edge))
+            queries = self.queries[live]
+            reach = np.where(queries > 0, queries * high, queries * low).sum(axis=1) if dims else np.zeros(len(live), np.int64)
+            stop = full & (reach < self.scores[live, self.k - 1])
+            self.stops[live[stop]] += 1
+            live, queries = live[~stop], queries[~stop]
+            if not len(live):
+                return
+            fresh = block.met(queries, depth) & unseen[live - base]
+            unseen[live - base] &= ~fresh
+            self._score(block, live, queries, fresh)
+            live = live[unseen[live - base].any(axis=1)]
+            if not len(live):
+                return
+            before, depth = depth, min(depth * DEEPER, n)
+
+    def _score(self, block: SortedLists, live: np.ndarray, queries: np.ndarray, fresh: np.ndarray) -> None:
+        self.reads[live] += fresh.sum(axis=1)
+        fresh &= block.ids[None, :] != self.own[live][:, None]
+        met = np.flatnonzero(fresh.any(axis=0))
+        scores, fresh = block.scores(queries, met), fresh[:, met]
+        least = np.where(self.held[live] == self.k, self.scores[live, self.k - 1], np.iinfo(np.int64).min)
+        some = np.flatnonzero(self.held[live] < self.k)
+        if len(met) > self.k and len(some):  # no more than a round's own k best, and their ties, can stay
+            own = np.where(fresh[some], scores[some], np.iinfo(np.int64).min)
+            least[some] = np.partition(own, len(met) - self.k, axis=1)[:, len(met) - self.k]
+        row, column = np.nonzero(fresh & (scores >= least[:, None]))
+        self.add(live[row], block.ids[met[column]], scores[row, column])
+
+
+def _arrays(rows) -> tuple[np.ndarray, list[np.ndarray]]:
+    """Ids and vectors of an Arrow table or batch with vec_id and v."""
+    column = rows.column("v")
+    column = pa.concat_arrays(column.chunks) if isinstance(column, pa.ChunkedArray) and column.num_chunks else column
     if not len(column):
         return np.zeros(0, np.int64), []
     flat, ends = column.values.to_numpy(zero_copy_only=False), column.offsets.to_numpy()
-    return rows.column("id").to_numpy(), [flat[a:b] for a, b in zip(ends[:-1], ends[1:])]
+    return rows.column("vec_id").to_numpy(), [flat[a:b] for a, b in zip(ends[:-1], ends[1:])]
+
+
+def _by_length(ids: np.ndarray, vectors: list[np.ndarray]) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    lengths = np.array([len(v) for v in vectors], np.int64)
+    return {int(n): (ids[at], np.stack([vectors[i] for i in at]).astype(np.int64)) for n in np.unique(lengths) for at in [np.flatnonzero(lengths == n)]}
+
+
+def _passed(shared, k: int, report: bool):
+    def run(batches):
+        best = {n: Best(own, queries, k) for n, (own, queries) in shared.value.items()}
+
+        def meet(held):
+            rows = pa.Table.from_batches(held)
+            for n, (ids, vectors) in _by_length(*_arrays(rows)).items():
+                if n in best:
+                    best[n].meet(SortedLists(ids, vectors))
+
+        held, size = [], 0
+        for batch in batches:
+            for at in range(0, batch.num_rows, CANDIDATES):
+                part = batch.slice(at, CANDIDATES)
+                if size + part.num_rows > CANDIDATES:
+                    meet(held)
+                    held, size = [], 0
+                held, size = [*held, part], size + part.num_rows
+        if held:
+            meet(held)
+        for b in best.values():
+            if report:
+                columns = [b.own, b.blocks, b.stops, b.reads]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["query_id", "blocks", "stops", "reads"])
+                continue
+            for at in range(0, len(b.own), 1024):
+                keep = np.arange(k)[None, :] < b.held[at : at + 1024, None]
+                columns = [np.repeat(b.own[at : at + 1024], b.held[at : at + 1024]), b.ids[at : at + 1024][keep], b.scores[at : at + 1024][keep]]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["query_id", "vec_id", "score"])
+
+    return run
 
 
-def _by_length(vectors: list[np.ndarray]) -> dict[int, list[int]]:
-    out: dict[int, list[int]] = {}
-    for i, v in enumerate(vectors):
-        out.setdefault(len(v), []).append(i)
-    return out
+def _searched(vectors: DataFrame, queries: DataFrame, k: int, scale: int, report: bool) -> DataFrame:
+    spark = vectors.sparkSession
+    schema = "query_id bigint, blocks bigint, stops bigint, reads bigint" if report else "query_id bigint, vec_id bigint, score bigint"
+    table = staged(quantised(vectors, scale).filter("vec_id IS NOT NULL"))
+    asked = quantised(queries, scale).filter("vec_id IS NOT NULL")
+    n = asked.count()
+    parts = -(-n // QUERIES) or 1
+    asked = staged(asked.withColumn("b", F.pmod(F.xxhash64("vec_id", "v", F.lit(1)), F.lit(parts))))
+    passes = scratch(spark)
+    for b in range(parts):
+        block = asked.filter(F.col("b") == b).select("vec_id", "v").toArrow()
+        found = table.mapInArrow(_passed(spark.sparkContext.broadcast(_by_length(*_arrays(block))), k, report), schema)
+        if parts == 1:
+            return found
+        found.write.parquet(f"{passes}/pass={b}")
+    return spark.read.schema(schema).parquet(passes)
 
 
 def top_k(vectors: DataFrame, queries: DataFrame, k: int = 20, scale: int = 64) -> DataFrame:
@@ -136,17 +207,15 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 20, scale: int = 64)
     Both have vec_id and embedding. A candidate with the query's vec_id is its own row and left out. Ties go to the smaller
     vec_id; rows that repeat a vec_id each take part, as do repeated queries; a null vec_id takes no part, as vectors without a
     whole set of finite components do. Only vectors of the query's length are its candidates. With fewer than k
-    candidates all are returned; an empty table gives no rows. Other columns are ignored.
+    candidates all are returned; an empty table gives no rows. Other columns are ignored. Scores must fit in 64 bits.
     """
-    table = staged(quantised(vectors, scale).filter("vec_id IS NOT NULL"))
-    asked = staged(quantised(queries, scale).filter("vec_id IS NOT NULL"))
-    n, m = table.count(), asked.count()
-    c, q = -(-n // CANDIDATES) or 1, -(-m // QUERIES) or 1
-    block = lambda df, parts: df.select(F.col("vec_id").alias("id"), "v", F.pmod(F.xxhash64("vec_id", "v"), F.lit(parts)).cast("int").alias("b"))
-    every = lambda parts: F.explode(F.sequence(F.lit(0), F.lit(parts - 1)))
-    left = block(table, c).select("id", "v", F.col("b").alias("cb"), every(q).alias("qb"))
-    right = block(asked, q).select("id", "v", every(c).alias("cb"), F.col("b").alias("qb"))
-    best = left.groupBy("cb", "qb").cogroup(right.groupBy("cb", "qb")).applyInArrow(_meet(k), "query_id bigint, vec_id bigint, score bigint")
+    best = _searched(vectors, queries, k, scale, False)
     order = W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     ranked = best.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k)
     return ranked.select("query_id", "rank", "vec_id", "score")
+
+
+def reads(vectors: DataFrame, queries: DataFrame, k: int = 20, scale: int = 64) -> DataFrame:
+    """query_id, blocks, stops, reads: blocks of candidates that a query met, those the threshold stopped, and candidates scored."""
+    found = _searched(vectors, queries, k, scale, True)
+    return found.groupBy("query_id").agg(*[F.sum(c).alias(c) for c in ("blocks", "stops", "reads")])
