@@ -4,6 +4,9 @@ A document is a bag of sentences. A sentence has probability s = sigmoid(bias +
 its sentences are clean (noisy-or): p = 1 - prod(1 - s). Weights are learned from documents' labels alone by the
 gradient of the documents' log-likelihood; afterwards the sentences' own scores locate the offending ones. A word
 counts by hashes of itself and of its first bytes, so that inflected forms share what their stems have taught.
+
+The sample's texts stay on the executors: tasks count in how many documents of each kind a feature stands, and then give, for
+the features that learning keeps, where they stand. Only these places come to the driver, which makes the gradient steps.
 """
 
 from __future__ import annotations
@@ -15,14 +18,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Rolling, pieces_of, sums, text_bytes
+from .common import Rolling, pieces_of, staged, sums, text_bytes
 
 #: Hashed features, and the lengths in bytes of the word beginnings that are features beside the whole word.
 FEATURES, BEGINNINGS = 1 << 20, (4, 5, 6)
-#: Labelled rows to learn from, at most: a bounded sample, the rows with the smallest hashes of their doc_id.
-SAMPLE_ROWS = 5_000
+#: Labelled documents to learn from, at most: a bounded sample, those with the smallest hashes of their doc_id.
+SAMPLE_ROWS = 20_000
 #: Features that learning keeps, and the documents in which such a feature must stand.
-KEPT, LEAST_DOCS = 5_000, 4
+KEPT, LEAST_DOCS = 20_000, 4
 THRESHOLD = 0.3
 #: Log-odds of a sentence before learning: so low that the many sentences of a long clean document stay clean together.
 START = -9.0
@@ -84,66 +87,66 @@ class Model:
         return -np.expm1(-sums(np.logaddexp(0.0, self.sentences(bag)), bag.sentences))
 
 
-def learn(texts: pa.Array, labels: np.ndarray, rounds: int = 80, rate: float = 1.0, penalty: float = 5e-4, weight: float = 6.0) -> Model:
-    """Fit by full-batch gradient steps with per-weight rates and a penalty that drives idle weights to zero.
+def _document_counts(batches):
+    """In how many clean and toxic documents each feature stands, slice by slice."""
+    for batch in batches:
+        for rows in pieces_of(batch):
+            bag, labels = bags(rows.column("text")), rows.column("toxic").to_numpy()
+            doc = np.repeat(np.arange(rows.num_rows), np.diff(bag.words[bag.sentences]))
+            pair = np.unique((doc[:, None] * FEATURES + bag.features).ravel())
+            feature, back = np.unique(pair % FEATURES, return_inverse=True)
+            toxic = np.bincount(back, labels[pair // FEATURES] > 0, len(feature)).astype(np.int64)
+            every = np.bincount(back, minlength=len(feature))
+            yield pa.RecordBatch.from_arrays([pa.array(feature, pa.int64()), pa.array(every - toxic), pa.array(toxic)], names=["feature", "clean", "toxic"])
+
+
+def _places(chosen):
+    """Of each document: where kept features stand (feature's number, sentence), and how many sentences have words but none."""
+
+    def run(batches):
+        place = np.full(FEATURES, -1, np.int64)
+        place[chosen.value] = np.arange(len(chosen.value))
+        for batch in batches:
+            for rows in pieces_of(batch):
+                bag = bags(rows.column("text"))
+                local = place[bag.features]
+                word, _ = np.nonzero(local >= 0)
+                sentence = np.searchsorted(bag.words, word, "right") - 1
+                with_none = np.diff(bag.words) > 0
+                with_none[sentence] = False
+                ends = np.searchsorted(sentence, bag.sentences).astype(np.int32)
+                feature = pa.ListArray.from_arrays(ends, pa.array(local[local >= 0], pa.int32()))
+                own = pa.ListArray.from_arrays(ends, pa.array(sentence, pa.int32()))
+                plain = sums(with_none.astype(np.int64), bag.sentences)
+                yield pa.RecordBatch.from_arrays([rows.column("doc_id"), rows.column("toxic"), pa.array(plain), feature, own], names=["doc_id", "toxic", "plain", "feature", "sentence"])
+
+    return run
+
+
+def learn(n_features: int, feature: np.ndarray, sentence: np.ndarray, doc: np.ndarray, plain: np.ndarray, labels: np.ndarray, rounds: int = 80, rate: float = 1.0, penalty: float = 5e-4, weight: float = 6.0) -> tuple[np.ndarray, float]:
+    """Weights and bias, by full-batch gradient steps with per-weight rates and a penalty that drives idle weights to zero.
 
-    weight is how much more a toxic document counts than a clean one.
+    Entry i says that a feature stands in a sentence; doc tells each sentence's document, plain how many more sentences of a
+    document have words, but none of the features. weight is how much more a toxic document counts than a clean one.
     """
-    weights = np.zeros(FEATURES, np.float32)
-    labels = np.asarray(labels, np.float64)
-    if not len(labels) or not labels.any() or labels.all():
-        return Model(weights, -20.0 if not labels.any() else 20.0)
-    chosen, entries, rows, at = None, [], [], 0
-    parts = [(bags(p.column(0)), p.num_rows) for p in pieces_of(pa.RecordBatch.from_arrays([texts], names=["text"]))]
-    seen = np.zeros((2, FEATURES))
-    for bag, n in parts:
-        doc = np.repeat(np.arange(n), np.diff(bag.words[bag.sentences]))
-        pair = np.unique((doc[:, None] * FEATURES + bag.features).ravel())
-        toxic = labels[at + pair // FEATURES] > 0
-        for y in (0, 1):
-            seen[y] += np.bincount(pair[toxic == y] % FEATURES, minlength=FEATURES)
-        at += n
-    totals = np.array([(labels == 0).sum(), (labels > 0).sum()])
-    odds = np.log((seen[1] + 0.5) / (totals[1] + 1)) - np.log((seen[0] + 0.5) / (totals[0] + 1))
-    merit = np.abs(odds) * np.sqrt(seen.sum(axis=0))
-    merit[seen.sum(axis=0) < LEAST_DOCS] = 0
-    chosen = np.sort(np.argsort(-merit)[:KEPT])
-    chosen = chosen[merit[chosen] > 0]
-    place = np.full(FEATURES, -1, np.int64)
-    place[chosen] = np.arange(len(chosen))
-    first_sentence, of_doc = 0, []
-    for bag, n in parts:
-        local = place[bag.features]
-        word, _ = np.nonzero(local >= 0)
-        sentence = np.searchsorted(bag.words, word, "right") - 1
-        entries.append(local[local >= 0])
-        rows.append(sentence + first_sentence)
-        # the limits close with one more sentence than there are: it has no words
-        of_doc.append((np.searchsorted(bag.sentences, np.arange(len(bag.bounds) - 1), "right") - 1, np.diff(bag.words) > 0, n))
-        first_sentence += len(bag.bounds) - 1
-    doc = np.concatenate([d + sum(o[2] for o in of_doc[:i]) for i, (d, _, _) in enumerate(of_doc)])
-    live = np.concatenate([o[1] for o in of_doc])
-    feature, sentence = np.concatenate(entries), np.concatenate(rows)
-    w, bias = np.zeros(len(chosen)), START
-    gathered, gathered_bias = np.full(len(chosen), 1e-8), 1e-8
+    w, bias = np.zeros(n_features), START
+    gathered, gathered_bias = np.full(n_features, 1e-8), 1e-8
     n_docs = len(labels)
     balance = np.where(labels > 0, weight, 1.0)
     for _ in range(rounds):
-        z = np.bincount(sentence, w[feature], first_sentence) + bias
-        soft = np.where(live, np.logaddexp(0.0, z), 0.0)
-        total = np.bincount(doc, soft, n_docs)
+        z = np.bincount(sentence, w[feature], len(doc)) + bias
+        total = np.bincount(doc, np.logaddexp(0.0, z), n_docs) + plain * np.logaddexp(0.0, bias)
         slope = np.where(labels > 0, -1.0 / np.maximum(np.expm1(np.minimum(total, 50.0)), 1e-6), 1.0) * balance / n_docs
-        push = np.where(live, slope[doc] / (1.0 + np.exp(-np.clip(z, -50, 50))), 0.0)
-        g = np.bincount(feature, push[sentence], len(chosen))
-        g_bias = push.sum()
+        push = slope[doc] / (1.0 + np.exp(-np.clip(z, -50, 50)))
+        g = np.bincount(feature, push[sentence], n_features)
+        g_bias = push.sum() + (slope * plain).sum() / (1.0 + np.exp(-np.clip(bias, -50, 50)))
         gathered += g * g
         gathered_bias += g_bias * g_bias
         step = rate / np.sqrt(gathered)
         w = w - step * g
         w = np.sign(w) * np.maximum(0.0, np.abs(w) - step * penalty)
         bias = bias - 0.2 * g_bias / np.sqrt(gathered_bias)
-    weights[chosen] = w
-    return Model(weights, float(bias))
+    return w, float(bias)
 
 
 def held_out(doc_id="doc_id"):
@@ -154,12 +157,30 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Model:
     """Learn from at most rows labelled documents outside the held-out quarter.
 
     Labels that are null are left out, a doc_id with several labels is toxic if one says so, and labels without a document do
-    nothing. Without labels of both kinds every document gets the same score: near 0, or near 1 if all are toxic.
+    nothing. Of rows that repeat a doc_id the least text stands for all. Without labels of both kinds every document gets the same score: near 0, or near 1 if all are toxic.
     """
-    known = labels.filter("toxic IS NOT NULL AND doc_id IS NOT NULL").filter(~held_out()).groupBy("doc_id").agg(F.max("toxic").cast("double").alias("toxic"))
+    spark, weights = docs.sparkSession, np.zeros(FEATURES, np.float32)
+    known = labels.filter("toxic IS NOT NULL AND doc_id IS NOT NULL").filter(~held_out()).groupBy("doc_id").agg((F.max("toxic") > 0).cast("double").alias("toxic"))
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
-    sample = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(rows).toArrow()
-    return learn(pa.concat_arrays(sample["text"].chunks) if sample.num_rows else pa.array([], pa.string()), sample["toxic"].to_numpy())
+    sample = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(chosen), "doc_id")
+    sample = staged(sample.groupBy("doc_id").agg(F.min("text").alias("text"), F.first("toxic").alias("toxic")))
+    n = {r["toxic"]: r["n"] for r in sample.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
+    if len(n) < 2:
+        return Model(weights, 20.0 if 1.0 in n else -20.0)
+    seen = sample.select("text", "toxic").mapInArrow(_document_counts, "feature bigint, clean bigint, toxic bigint")
+    seen = seen.groupBy("feature").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
+    share = lambda kind, of: F.log((F.col(kind) + 0.5) / F.lit(of + 1.0))
+    merit = F.abs(share("toxic", n[1.0]) - share("clean", n[0.0])) * F.sqrt(F.col("clean") + F.col("toxic"))
+    best = seen.filter(F.col("clean") + F.col("toxic") >= LEAST_DOCS).withColumn("merit", merit).filter("merit > 0").orderBy(F.desc("merit"), "feature").limit(KEPT)
+    features = np.sort(best.toArrow()["feature"].to_numpy())
+    got = sample.mapInArrow(_places(spark.sparkContext.broadcast(features)), "doc_id bigint, toxic double, plain bigint, feature array<int>, sentence array<int>").toArrow().sort_by("doc_id").combine_chunks()
+    feature, local = (got.column(c).combine_chunks() for c in ("feature", "sentence"))
+    # sentences numbered anew through all documents
+    owner = np.repeat(np.arange(got.num_rows), np.diff(feature.offsets.to_numpy()))
+    pair, sentence = np.unique(owner << 32 | local.flatten().to_numpy().astype(np.int64), return_inverse=True)
+    w, bias = learn(len(features), feature.flatten().to_numpy(), sentence, pair >> 32, got["plain"].to_numpy(), got["toxic"].to_numpy())
+    weights[features] = w
+    return Model(weights, bias)
 
 
 def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFrame:
