@@ -81,6 +81,36 @@ def test_repeated_words(docs, large):
     same(suffix_tree.remove_repeats(docs, 5, 2, large=large).collect(), want)
 
 
+def thue_morse(n):
+    """Two strings of n letters whose polynomial hashes modulo 2**64 agree from 1,024 letters on, whatever the base."""
+    signs = [bin(i).count("1") % 2 for i in range(n)]
+    return "".join("ab"[x] for x in signs), "".join("ba"[x] for x in signs)
+
+
+def test_strings_of_one_polynomial_hash_are_told_apart(spark):
+    one, two = thue_morse(2048)
+    flat = np.frombuffer((one + two).encode(), np.uint8).astype(np.uint64)
+    assert len(set(common.Rolling(flat).of(np.array([0, 2048]), np.array([2048, 4096])).tolist())) == 1
+    words = " ".join(f"w{i}" for i in range(34))
+    rows = [(0, f"{words} {one}"), (1, f"{words} {two}"), (2, f"{words} {one} x")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {r["doc_id"]: r["n_removed"] for r in suffix_tree.remove_repeats(docs).collect()}
+    assert got == {0: 35, 1: 0, 2: 35}
+    docs = spark.createDataFrame([(0, "p" + one + "q"), (1, "p" + two + "q")], "doc_id bigint, text string")
+    for window, gram in ((2049, 101), (2050, 2049)):
+        mask = covered([r["text"].encode() for r in docs.collect()], window)
+        got = {r["doc_id"]: r["n_removed"] for r in suffix_array.remove_repeats(docs, window, gram).collect()}
+        assert got == {i: int(m.sum()) for i, m in enumerate(mask)} == {0: 0, 1: 0}
+    texts_ = ["x" + one + "y", "x" + two + "y"] * 2
+    plain = tokenizer()
+    want = [plain.encode(t, add_special_tokens=False).ids for t in texts_]
+    tool = pretokens.Pretokens("byte_bpe_50k.json", with_ids=True)
+    for at in (texts_, texts_[:1], texts_[1:2]):
+        ids, _ = tool.ids(pa.array(at))
+        assert ids.tolist() == [i for t in at for i in want[texts_.index(t)]]
+    assert pretokens.Pretokens("byte_bpe_50k.json").counts(pa.array(texts_)).tolist() == list(map(len, want))
+
+
 def test_repeats_in_nothing(empty):
     assert suffix_array.remove_repeats(empty).count() == suffix_tree.remove_repeats(empty).count() == 0
 
@@ -142,10 +172,27 @@ def test_a_full_cache_starts_over(monkeypatch):
     monkeypatch.setattr(pretokens, "KEPT", 50)
     tool, plain = pretokens.Pretokens("byte_bpe_50k.json", with_ids=True), tokenizer()
     for k in range(20):
-        t = " ".join(f"w{k}x{j}" for j in range(9))
+        t = " ".join(f"w{k}x{j}" for j in range(9 if k else 200))  # the first alone has more than fit
         assert tool.ids(pa.array([t]))[0].tolist() == plain.encode(t, add_special_tokens=False).ids
 
 
+def test_frequent_pretokens_are_those_of_all_documents(spark, monkeypatch):
+    rnd = random.Random(2)
+    text = [" ".join(rnd.choices(["the", "a", f"rare{i}"], [5, 3, 1], k=20)) for i in range(200)]
+    docs = spark.createDataFrame(list(enumerate(text)), "doc_id bigint, text string").repartition(4)
+    counts = Counter(t for x in text for t, _ in tokenizer().pre_tokenizer.pre_tokenize_str(x))
+    monkeypatch.setattr(token_counts, "SUMMARY", 8)
+    pieces, sizes = token_counts.frequent_pretokens(docs, entries=10)
+    assert {" the", " a"} <= set(pieces) <= {p.replace("Ġ", " ") for p, n in counts.items() if n > 1} and len(pieces) <= 10
+    assert sizes == [len(tokenizer().encode(p).ids) for p in pieces]
+    summary = token_counts.Summary(4)
+    for x in text:
+        points, ends = pretokens.characters(pa.array([x]))
+        summary.add(points, pretokens.split(points, ends))
+    assert len(summary.keys) <= 16 and all(n <= counts[p.replace(" ", "Ġ")] for p, n in zip(summary.pieces, summary.counts))
+    assert all(p in summary.pieces for p in (" the", " a"))
+
+
 def test_token_counts(spark, docs, empty):
     hard = spark.createDataFrame([(i, t) for i, t in enumerate(HARD)], "doc_id bigint, text string")
     plain = tokenizer()
@@ -194,7 +241,7 @@ def test_segmentations_are_lossless_and_repeatable(docs, empty):
 
 def test_odd_texts_decode():
     tool = lattice.Sampler(lattice.VOCABULARY, 0.3)
-    hard = ["", "  Hello\nworld  a\t ▁x é 日本\U0001f600 ", "\0 ▁▁", "a" * 1000, " " * 500, "\n\n \n", "▁", "<s></s><0x41>"]
+    hard = ["", "  Hello\nworld  a\t ▁x é 日本\U0001f600 ", "\0 ▁▁", "a" * 1000, " " * 500, "\n\n \n", "▁", "<s></s><0x41>", "abc▁日本" * 9000]
     flat, counts = tool.sample(hard, np.arange(len(hard)).astype(np.uint64), 1)
     parts = np.split(flat, np.cumsum(counts)[:-1])
     assert [tool.vocabulary.decode(p) for p in parts] == hard
@@ -219,6 +266,19 @@ def test_sampling_follows_the_lattice():
     assert len(ways) > 2 and all(abs(seen[p] / n - v / total) < 0.02 for p, v in ways.items())
 
 
+@pytest.mark.parametrize("block", [5, 64, 1 << 14])
+def test_long_units_are_drawn_as_short_ones(monkeypatch, block):
+    """No run is cut: the way of long units, block by block, draws what the tables of short units draw."""
+    tool = lattice.Sampler(lattice.VOCABULARY, 0.3)
+    units = ["internationalisation▁é", "日本語テキスト" * 20, "  " * 40 + "word", "ab" * 100]
+    keys = np.random.default_rng(1).integers(0, 1 << 62, len(units) * 50).astype(np.uint64)
+    flat, counts = tool.sample(units * 50, keys, 1)
+    monkeypatch.setattr(lattice, "BLOCK", block)
+    monkeypatch.setattr(lattice, "SHORT", 0)
+    other, numbers = tool.sample(units * 50, keys, 1)
+    assert counts.tolist() == numbers.tolist() and flat.tolist() == other.tolist()
+
+
 # ---------------------------------------------------------------- op5
 
 
@@ -257,6 +317,50 @@ def test_toxic_documents_and_sentences_are_found(spark, empty):
     assert toxicity.toxicity(empty, labels).count() == 0
 
 
+def test_scores_are_noisy_or_of_sentences(spark):
+    """The documents' scores against plain Python with the same weights, and the learned loss against its start's."""
+    rows = made(3, 300)
+    docs = spark.createDataFrame([r[:2] for r in rows] + [(1000, None), (1001, ". . !\n"), (1002, "Zarko ZARKOT"), (1003, "é ünï. zarko")], "doc_id bigint, text string")
+    labels = spark.createDataFrame([(r[0], r[2]) for r in rows], "doc_id bigint, toxic int")
+    model = toxicity.train(docs, labels)
+    base, salt = common.Rolling.BASE, toxicity._salt.tolist()
+
+    def feature(word, k=0):
+        x = sum(salt[c] * pow(base, i, 1 << 64) for i, c in enumerate(word)) + len(word)
+        x &= (1 << 64) - 1
+        for shift, factor in ((32, 0xD6E8FEB86659FD93), (29, 0xA3B195354A39B70D)):
+            x = ((x ^ (x >> shift)) * factor) & ((1 << 64) - 1)
+        return ((x ^ (x >> 32)) + k & ((1 << 64) - 1)) >> 44
+
+    def loss(p, y):
+        return -np.mean([6 * np.log(max(a, 1e-12)) if b else np.log(max(1 - a, 1e-12)) for a, b in zip(p, y)])
+
+    want, start = {}, {}
+    for i, text in [tuple(r) for r in docs.collect()]:
+        clean, idle = 1.0, 1.0
+        for sentence in re.split(rb"[.!?\n]", (text or "").encode()):
+            words = re.findall(rb"[0-9a-z\x80-\xff]+", sentence.lower())
+            if words:
+                z = model.bias + sum(float(model.weights[feature(w)]) + sum(float(model.weights[feature(w[:k], k)]) for k in toxicity.BEGINNINGS) for w in words)
+                clean *= 1 - 1 / (1 + np.exp(-z))
+                idle *= 1 - 1 / (1 + np.exp(-toxicity.START))
+        want[i], start[i] = 1 - clean, 1 - idle
+    got = {r["doc_id"]: r["score"] for r in toxicity.score(docs, model).collect()}
+    assert got.keys() == want.keys() and all(got[i] == pytest.approx(want[i], abs=1e-5) for i in want)
+    known = [r for r in rows if zlib.crc32(str(r[0]).encode()) % 4 != 2]
+    y = [r[2] for r in known]
+    assert loss([want[r[0]] for r in known], y) < 0.1 * loss([start[r[0]] for r in known], y)
+
+
+def test_rows_that_repeat_a_doc_id_count_once(spark):
+    rows = made(4, 200)
+    labels = spark.createDataFrame([(r[0], r[2]) for r in rows], "doc_id bigint, toxic int")
+    once = spark.createDataFrame([r[:2] for r in rows], "doc_id bigint, text string")
+    often = once.unionAll(once).unionAll(once.selectExpr("doc_id", "concat(text, 'x')"))
+    a, b = toxicity.train(once, labels), toxicity.train(often, labels)
+    assert a.bias == b.bias and np.array_equal(a.weights, b.weights)
+
+
 def test_toxicity_without_labels_of_both_kinds(spark, docs):
     for labels in ([], [(1, 0), (3, 0)]):
         got = toxicity.toxicity(docs, spark.createDataFrame(labels, "doc_id bigint, toxic int")).collect()
@@ -293,21 +397,29 @@ def test_near_duplicates(docs, empty):
     assert simhash.near_duplicates(empty).count() == 0
     kept = simhash.without_near_duplicates(docs)
     assert kept.columns == docs.columns
-    same([(r["doc_id"], r["text"] or "") for r in kept.collect()], [r for r, (i, _, c) in zip(rows, want) if i == c])
+    label_of = {(i, t): c for (i, t), c in zip(rows, label)}
+    stay = [(r["doc_id"], r["text"] or "") for r in kept.collect()]
+    assert sorted(label_of[r] for r in stay) == sorted(set(label)) and all(i == least[label_of[i, t]] for i, t in stay)
 
 
 @pytest.mark.parametrize("pairwise", [256, 1])
-def test_links_and_components_of_planted_prints(spark, monkeypatch, pairwise):
+@pytest.mark.parametrize("large", [20_000, 1])
+def test_links_and_components_of_planted_prints(spark, monkeypatch, pairwise, large):
     monkeypatch.setattr(simhash, "PAIRWISE", pairwise)
     rnd = random.Random(4)
     prints = [rnd.getrandbits(64) for _ in range(60)]
-    for p in prints[:12]:
+    stem = prints[0] & 0xFFFFFFFF
+    prints += [rnd.getrandbits(32) << 32 | stem for _ in range(80)]  # a half that many share
+    for p in [*prints[:12], *prints[60:80]]:
         for _ in range(12):  # chains of small steps
             p ^= (1 << rnd.randrange(64)) | (1 << rnd.randrange(64))
             prints.append(p)
     prints = sorted(set(prints))
     rows = pa.RecordBatch.from_arrays([pa.array(np.array(prints, np.uint64).view(np.int64))], names=["print"])
-    probes = pa.Table.from_batches(simhash._probes([rows])).sort_by("bucket").combine_chunks().to_batches()
+    halves = Counter(h for p in prints for h in (p & 0xFFFFFFFF, p >> 32 | 1 << 32))
+    hot = np.array(sorted(h for h, n in halves.items() if n > large), np.uint64)
+    assert large > 1 or len(hot)
+    probes = pa.Table.from_batches(simhash._probes(hot)([rows])).sort_by("bucket").combine_chunks().to_batches()
     up = {p: p for p in prints}
 
     def root(x):
@@ -323,6 +435,18 @@ def test_links_and_components_of_planted_prints(spark, monkeypatch, pairwise):
     assert [prints[c] for c in label] == [root(p) for p in prints]
 
 
+@pytest.mark.parametrize("large", [20_000, 3])
+def test_links_with_a_large_bucket(spark, monkeypatch, large):
+    monkeypatch.setattr(simhash, "LARGE", large)
+    rnd = random.Random(6)
+    prints = sorted({(rnd.getrandbits(12) << 40 | 0xABCDEF01) ^ (1 << rnd.randrange(64)) for _ in range(200)})
+    rows = spark.createDataFrame([(p - (1 << 64) if p >> 63 else p,) for p in prints], "print bigint")
+    found = {r["node"]: r["component"] for r in simhash.components(simhash.links(rows)).collect()}
+    label = classes(prints)
+    groups = lambda keys: sorted(Counter(keys).values())
+    assert groups(found.get(r["print"], r["print"]) for r in rows.collect()) == groups(label)
+
+
 def test_components_of_a_long_chain(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(60)] + [(100, 101), (101, 100), (7, 7)], "a bigint, b bigint")
     got = {r["node"]: r["component"] for r in simhash.components(edges).collect()}
@@ -361,7 +485,14 @@ def test_exact_duplicates(docs, empty):
     assert exact_dedup.exact_duplicates(empty).count() == 0
     kept = exact_dedup.without_duplicates(docs)
     assert kept.columns == docs.columns
-    same([(r["doc_id"], r["text"] or "") for r in kept.collect()], [(w[0], w[5]) for w in want if w[3]])
+    stay = [(r["doc_id"], r["text"] or "") for r in kept.collect()]
+    assert set(stay) <= {(w[0], w[5]) for w in want if w[3]} and sorted(SPACE.sub("", t) for _, t in stay) == sorted({SPACE.sub("", w[5]) for w in want})
+
+
+def test_one_of_rows_that_repeat_everything_stays(spark):
+    docs = spark.createDataFrame([(1, "a b"), (1, "a b"), (2, "ab"), (3, None), (3, None), (4, "c")], "doc_id bigint, text string")
+    for operator in (exact_dedup.without_duplicates, simhash.without_near_duplicates):
+        assert len(operator(docs).collect()) == (3 if operator is exact_dedup.without_duplicates else 4)
 
 
 def test_attach_with_a_hot_key(spark, monkeypatch):
@@ -408,6 +539,13 @@ def test_large_cells_are_numbered_apart(docs, monkeypatch):
         assert abs(sum(r["taken"] for r in own) - own[0]["target"]) <= 3 * max(r["size"] for r in own)
 
 
+def test_ties_of_doc_ids_are_mixed_alike(spark):
+    rows = [(7, f"one two {i}", "s", i) for i in range(40)] + [(8, "x", "t", 0)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, source string, target int")
+    runs = [Counter(map(tuple, mixing.mixture(docs.repartition(n)).collect())) for n in (1, 4, 9)]
+    assert runs[0] == runs[1] == runs[2] and len(runs[0]) > 5
+
+
 def test_mixture_repeats_rows(docs):
     want = Counter()
     for r in mixing.mix(docs).collect():
@@ -419,7 +557,7 @@ def test_mixture_repeats_rows(docs):
 # ---------------------------------------------------------------- op9
 
 
-@pytest.mark.parametrize("blocks", [(8192, 1024), (40, 7)])
+@pytest.mark.parametrize("blocks", [(8192, 16384), (40, 7)])
 def test_top_k(spark, monkeypatch, blocks):
     monkeypatch.setattr(topk, "CANDIDATES", blocks[0])
     monkeypatch.setattr(topk, "QUERIES", blocks[1])
@@ -440,9 +578,49 @@ def test_top_k(spark, monkeypatch, blocks):
 def test_the_threshold_stops_early():
     x = np.zeros((4000, 3), int)
     x[:, 0] = np.arange(4000) % 1000
-    lists = topk.SortedLists(np.arange(4000), x)
-    found = lists.top(np.array([-1]), np.array([[5, 0, 0]]), 3)[0]
-    assert found[1].tolist() == [4995, 4995, 4995] and lists.ids[found[0]].tolist() == [999, 1999, 2999] and lists.reads < 400
+    best = topk.Best(np.array([-1]), np.array([[5, 0, 0]]), 3)
+    best.meet(topk.SortedLists(np.arange(4000), x))
+    assert best.scores[0].tolist() == [4995, 4995, 4995] and best.ids[0].tolist() == [999, 1999, 2999] and best.reads[0] < 400 and best.stops[0] == 1
+    # what a block has given stops the query before it reads another block
+    best.meet(topk.SortedLists(np.arange(4000, 5000), x[:900].repeat(2, axis=0)[:1000]))
+    assert best.stops[0] == 2 and best.reads[0] < 400 and best.ids[0].tolist() == [999, 1999, 2999]
+
+
+def test_lists_of_64_dimensions_are_read_until_the_threshold_tells():
+    """Clustered vectors, where the bound bites, and even ones, where it doesn't; ties, small blocks, several blocks."""
+    rng = np.random.default_rng(3)
+    centres = rng.normal(size=(8, 64))
+    for spread, stopped in ((0.02, True), (50.0, False)):
+        x = (centres[np.arange(3000) * 8 // 3000] + spread * rng.normal(size=(3000, 64))) if spread < 1 else rng.normal(size=(3000, 64))
+        x = np.floor(64 * x / np.linalg.norm(x, axis=1, keepdims=True)).astype(int)
+        x[1500:1520] = x[3]
+        ids = np.arange(3000)
+        best = topk.Best(ids[::100].copy(), x[::100], 20)
+        for at in range(0, 3000, 375):
+            best.meet(topk.SortedLists(ids[at : at + 375], x[at : at + 375]))
+        for j, i in enumerate(ids[::100]):
+            want = sorted((-int(x[i] @ v), o) for o, v in zip(ids.tolist(), x) if o != i)[:20]
+            assert [(-s, o) for o, s in zip(best.ids[j].tolist(), best.scores[j].tolist())] == want
+        assert (best.blocks == 8).all() and (best.stops.sum() > 100) == stopped and (best.reads.mean() < 1500) == stopped
+
+
+def test_scores_are_exact_beyond_floats():
+    """A query far larger than the candidates: the bound counts both."""
+    rng = np.random.default_rng(4)
+    x = rng.integers(-3, 4, (300, 6))
+    for size in (2 * 10**7, 10**12, 10**16):
+        q = np.array([[size, 3, 1, 1, 1, -1]])
+        best = topk.Best(np.array([-1]), q, 5)
+        best.meet(topk.SortedLists(np.arange(300), x))
+        want = sorted((-sum(int(a) * int(b) for a, b in zip(q[0], v)), i) for i, v in enumerate(x))[:5]
+        assert [(-s, i) for i, s in zip(best.ids[0].tolist(), best.scores[0].tolist())] == want
+
+
+def test_reads_are_reported(spark):
+    rng = np.random.default_rng(1)
+    table = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(rng.normal(size=(200, 8)))], "vec_id bigint, embedding array<double>")
+    rows = topk.reads(table, table.filter("vec_id % 20 = 0")).collect()
+    assert len(rows) == 10 and all(0 < r["reads"] <= 200 and r["stops"] <= r["blocks"] for r in rows)
 
 
 def test_top_k_of_nothing(spark):

@@ -4,7 +4,7 @@ Each task builds counting quotient filters of its texts' 64-bit fingerprints. A
 (the quotient as a slot's address, the remainder in the slot), so filters merge without loss: their remainders are
 already sorted and merging is a merge of sorted lists. Filters are cut at fixed quotients into blocks, the blocks of
 one quotient range meet in one task and merge there, and fingerprints whose merged count is above one send their
-rows on to verification of the bytes; all other rows are unique without another look.
+rows on to verification of the bytes, by SHA-256 and length; all other rows are unique without another look.
 """
 
 from __future__ import annotations
@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACES, attach, groups_of, one_row_kept, rows_kept, signed, staged
+from .common import SPACES, attach, groups_of, one_row_kept, signed, staged
 
 #: Slots' flags: a run's last slot, and whether the slot is used.
 RUN_END, USED = np.uint8(1), np.uint8(2)
@@ -97,10 +97,14 @@ class CountingQuotientFilter:
 
     @classmethod
     def merged(cls, filters: list[CountingQuotientFilter]) -> CountingQuotientFilter:
-        """One filter with the counts of all: nothing is lost, whatever the sizes of the filters."""
+        """One filter with the counts of all: nothing is lost, whatever the sizes of the filters.
+
+        Each filter's remainders are read in order, and the sorted lists are merged two by two.
+        """
         parts = [f.items() for f in filters]
-        bits = filters[0].q + filters[0].r
-        return cls.of(np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts]), bits)
+        while len(parts) > 1:
+            parts = [_merged(*parts[i : i + 2]) if i + 1 < len(parts) else parts[i] for i in range(0, len(parts), 2)]
+        return cls.of_sorted(*parts[0], filters[0].q + filters[0].r)
 
     def to_bytes(self) -> bytes:
         """The used slots only: empty slots follow from the quotients."""
@@ -127,6 +131,18 @@ class CountingQuotientFilter:
         return cls.of_sorted((quotients << np.uint64(r)) | slots, counts, int(q + r))
 
 
+def _merged(one: tuple[np.ndarray, np.ndarray], two: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Two sorted lists of distinct fingerprints with counts made one."""
+    (keys, counts), (others, more) = (one, two) if len(one[0]) >= len(two[0]) else (two, one)
+    if not len(others):
+        return keys, counts
+    at = np.searchsorted(keys, others)
+    both = keys[np.minimum(at, len(keys) - 1)] == others
+    counts = counts.copy()
+    counts[at[both]] += more[both]
+    return np.insert(keys, at[~both], others[~both]), np.insert(counts, at[~both], more[~both])
+
+
 def _texts(batches):
     """Of each row: the fingerprint, digest and length of its text without white space, and the bytes' number."""
     for batch in batches:
@@ -188,7 +204,7 @@ def exact_duplicates(docs: DataFrame, per_block: int = 1 << 17, with_key: bool =
     smallest doc_id (a null doc_id comes last). Rows that repeat a doc_id each count, and where the doc_id that
     stays is repeated in its group, all its rows in that tie are marked kept. An empty table gives an empty
     result; other columns are ignored. Fingerprints decide only what needs no further look: groups are made from the
-    SHA-256 digest and length of all normalised bytes. with_key adds text_key, the original text's xxhash64, by which rows
+    SHA-256 digest and length of all normalised bytes, which every row has since it is part of the result; what the filters spare is moving and grouping the rows that are unique. with_key adds text_key, the original text's xxhash64, by which rows
     that repeat a doc_id can be told apart.
     """
     spark = docs.sparkSession
@@ -215,10 +231,5 @@ def exact_duplicates(docs: DataFrame, per_block: int = 1 << 17, with_key: bool =
 
 
 def without_duplicates(docs: DataFrame) -> DataFrame:
-    """The rows of docs, with all their columns, that stay; rows that repeat both doc_id and text stay or go together."""
-    return rows_kept(docs, exact_duplicates(docs, with_key=True).filter("kept"))
-
-
-def one_of_each(docs: DataFrame) -> DataFrame:
     """The rows of docs, with all their columns, that stay: exactly one of each group, even where rows repeat both doc_id and text."""
     return one_row_kept(docs, exact_duplicates(docs, with_key=True).filter("kept"), "text_sha256")

@@ -61,7 +61,7 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most: int = 3, se
     of its own, last in order. Rows that repeat count each. An empty table gives no rows.
     """
     held = [c for c in docs.columns if c not in ("size", "source_size", "target", "copies", "taken")]
-    sized = docs.select(*held, words("text").alias("size"))
+    sized = docs.select(*[f"`{c}`" for c in held], words("text").alias("size"))
     spread = sized.withColumn("_cell", _hashed(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), seed))
     counts = spread.groupBy("source", "size").agg(F.count(F.lit(1)).alias("n"))
     counts = staged(counts.withColumn("run", F.greatest(F.lit(RUN), F.ceil(F.sum("n").over(W.partitionBy()) / CELLS))).withColumn("cells", F.ceil(F.col("n") / F.col("run")).cast("bigint")))
@@ -73,8 +73,10 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most: int = 3, se
     before = F.sum("n").over(W.partitionBy("source").orderBy("size", "_cell").rowsBetween(W.unboundedPreceding, -1))
     cells = cells.select(F.col("source").alias("_s"), F.col("size").alias("_z"), F.col("_cell").alias("_c"), F.coalesce(before, F.lit(0)).alias("_before"))
     cells = cells.join(targets.withColumnRenamed("source", "_t"), F.col("_s").eqNullSafe(F.col("_t"))).drop("_t")
-    number = F.row_number().over(W.partitionBy("source", "size", "_cell").orderBy("doc_id"))
-    rows = placed.withColumn("_number", number)
+    # rows that repeat a doc_id stand in order of hashes of their whole rows, so that reruns take the same ones
+    tie = F.xxhash64(*[f"`{f.name}`" for f in docs.schema if f.name in held and "map<" not in f.dataType.simpleString()])
+    number = F.row_number().over(W.partitionBy("source", "size", "_cell").orderBy("doc_id", "_tie"))
+    rows = placed.withColumn("_tie", tie).withColumn("_number", number)
     rows = rows.join(cells, F.col("source").eqNullSafe(F.col("_s")) & (F.col("size") == F.col("_z")) & (F.col("_cell") == F.col("_c")))
     rate = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
     offset = _hashed(F.coalesce("source", F.lit("")), seed) / F.lit(float(16**DIGITS))

@@ -4,7 +4,8 @@ Fingerprints that occur more than once are one node. Two fingerprints at most RA
 bits that differs in one bit at most. So each node enters the table of each half by that half's value, and probes
 the tables with the Hamming ball of radius one around its own half: with its own value and with the values that have
 one more bit set (the other direction is the other node's probe). What meets in a bucket is verified on all 64
-bits. A bucket gives no list of pairs but a forest that joins the same nodes; components then come from rounds of
+bits. A bucket that holds a large share of all nodes is dealt further, by thirds of the other half: that differs in RADIUS bits
+at most, so of three parts one is the same. A bucket gives no list of pairs but a forest that joins the same nodes; components then come from rounds of
 large-star and small-star contraction on tables in the shared folder.
 """
 
@@ -18,12 +19,16 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import attach, groups_of, pieces_of, rows_kept, signed, staged
+from .common import attach, groups_of, one_row_kept, pieces_of, signed, staged
 
 RADIUS, SHINGLE, SEED = 2, 3, 42
 #: Members of a bucket up to which all its pairs are compared at once; larger ones enumerate balls of the other half.
 PAIRWISE = 256
+#: Nodes of a bucket from which it is dealt further: LARGE, or 1/BUCKETS of all nodes if that is more, so at most 2 * BUCKETS are.
+LARGE, BUCKETS = 20_000, 1_000
 LOW = np.uint64(0xFFFFFFFF)
+#: Of a half: where its thirds begin, and their masks.
+THIRDS = ((0, 0x7FF), (11, 0x7FF), (22, 0x3FF))
 
 
 def majority(hashes: np.ndarray) -> int:
@@ -71,20 +76,37 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
     return texts.mapInArrow(_fingerprints(shingle), "doc_id bigint, text_key bigint, print bigint")
 
 
-def _probes(batches):
-    """A row in its own bucket for each half (probe false), and one for each bucket with one more bit set."""
-    for batch in batches:
-        prints = batch.column("print").to_numpy().view(np.uint64)
-        for half in (0, 1):
-            value = (prints >> np.uint64(32)) if half else prints & LOW
-            keys, who, probe = [value], [prints], [np.zeros(len(prints), bool)]
-            for bit in range(32):
-                clear = (value >> np.uint64(bit)) & np.uint64(1) == 0
-                keys.append(value[clear] | np.uint64(1 << bit))
-                who.append(prints[clear])
-                probe.append(np.ones(int(clear.sum()), bool))
-            bucket = np.concatenate(keys) | np.uint64(half << 32)
-            yield pa.RecordBatch.from_arrays([pa.array(signed(bucket)), pa.array(signed(np.concatenate(who))), pa.array(np.concatenate(probe))], names=["bucket", "print", "probe"])
+def _probes(large: np.ndarray):
+    """A row in its own bucket for each half (probe false), and one for each bucket with one more bit set.
+
+    Buckets in large (sorted) give way to three, one for each third of the other half.
+    """
+
+    def run(batches):
+        for batch in batches:
+            prints = batch.column("print").to_numpy().view(np.uint64)
+            for half in (0, 1):
+                value = (prints >> np.uint64(32)) if half else prints & LOW
+                keys, who, probe = [value], [prints], [np.zeros(len(prints), bool)]
+                for bit in range(32):
+                    clear = (value >> np.uint64(bit)) & np.uint64(1) == 0
+                    keys.append(value[clear] | np.uint64(1 << bit))
+                    who.append(prints[clear])
+                    probe.append(np.ones(int(clear.sum()), bool))
+                bucket = np.concatenate(keys) | np.uint64(half << 32)
+                yield _bucketed(bucket, np.concatenate(who), np.concatenate(probe), half, large)
+
+    return run
+
+
+def _bucketed(bucket: np.ndarray, who: np.ndarray, probe: np.ndarray, half: int, large: np.ndarray) -> pa.RecordBatch:
+    if len(large):
+        hot = np.isin(bucket, large)
+        other = who & LOW if half else who >> np.uint64(32)
+        parts = [bucket[~hot], *(bucket[hot] | np.uint64((part + 1) << 33) | (other[hot] >> np.uint64(at) & np.uint64(mask)) << np.uint64(35) for part, (at, mask) in enumerate(THIRDS))]
+        bucket = np.concatenate(parts)
+        who, probe = (np.concatenate([x[~hot], x[hot], x[hot], x[hot]]) for x in (who, probe))
+    return pa.RecordBatch.from_arrays([pa.array(signed(bucket)), pa.array(signed(who)), pa.array(probe)], names=["bucket", "print", "probe"])
 
 
 class _Forest:
@@ -145,7 +167,7 @@ def _forests(batches):
         for i in np.flatnonzero((members > 0) & (np.diff(cuts) > 1)):
             part, kind = prints[cuts[i] : cuts[i + 1]], probe[cuts[i] : cuts[i + 1]]
             forest = _Forest()
-            for x, y in _linked(int(bucket[cuts[i]]) >> 32, part[~kind], part[kind]):
+            for x, y in _linked(int(bucket[cuts[i]]) >> 32 & 1, part[~kind], part[kind]):
                 if forest.join(x, y):
                     a.append(x)
                     b.append(y)
@@ -154,7 +176,11 @@ def _forests(batches):
 
 def links(prints: DataFrame) -> DataFrame:
     """a, b: distinct fingerprints within RADIUS bits; not all pairs, but enough to join the same components."""
-    probes = prints.select("print").mapInArrow(_probes, "bucket bigint, print bigint, probe boolean")
+    low, high = F.col("print").bitwiseAND(F.lit(0xFFFFFFFF)), F.shiftrightunsigned("print", 32).bitwiseOR(F.lit(1 << 32))
+    sizes = prints.select(F.explode(F.array(low, high)).alias("bucket")).groupBy("bucket").agg(F.count(F.lit(1)).alias("n"))
+    most = max(LARGE, prints.count() // BUCKETS)
+    large = np.array(sorted(r["bucket"] for r in sizes.filter(F.col("n") > most).collect()), np.uint64)
+    probes = prints.select("print").mapInArrow(_probes(large), "bucket bigint, print bigint, probe boolean")
     return probes.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_forests, "a bigint, b bigint").distinct()
 
 
@@ -195,15 +221,12 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, with_key: bool = Fa
     placed = nodes.join(found, nodes["print"] == found["node"], "left").select("print", "least", F.coalesce("component", "print").alias("component"))
     placed = staged(placed)
     lowest = placed.groupBy("component").agg(F.min("least").alias("component_id"))
-    named = staged(attach(placed.select("print", "component"), lowest, ["component"]).select("print", "component_id"))
+    named = staged(attach(placed.select("print", "component"), lowest, ["component"]).select("print", "component_id", "component"))
     out = attach(rows, named, ["print"], heavy=nodes.select("print", "n_rows"))
-    return out.select("doc_id", F.lpad(F.lower(F.hex("print")), 16, "0").alias("fingerprint"), "component_id", *["text_key"] * with_key)
+    return out.select("doc_id", F.lpad(F.lower(F.hex("print")), 16, "0").alias("fingerprint"), "component_id", *["text_key", "component"] * with_key)
 
 
 def without_near_duplicates(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
-    """The rows of docs, with all their columns, that stay: of each component the one with its smallest doc_id.
-
-    Rows that repeat both doc_id and text stay or go together, and so do the rows of a component that has no doc_id at all.
-    """
+    """The rows of docs, with all their columns, that stay: of each component one with its smallest doc_id."""
     found = near_duplicates(docs, shingle, with_key=True)
-    return rows_kept(docs, found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))))
+    return one_row_kept(docs, found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))), "component")
