@@ -23,9 +23,10 @@ from .common import Rolling, pieces_of, staged, sums, text_bytes
 #: Hashed features, and the lengths in bytes of the word beginnings that are features beside the whole word.
 FEATURES, BEGINNINGS = 1 << 20, (4, 5, 6)
 #: Labelled documents to learn from, at most: a bounded sample, those with the smallest hashes of their doc_id.
-SAMPLE_ROWS = 20_000
-#: Features that learning keeps, and the documents in which such a feature must stand.
-KEPT, LEAST_DOCS = 20_000, 4
+SAMPLE_ROWS = 6_000
+#: Features that learning keeps, and the documents in which such a feature must stand. On a validation quarter of the labels of 10,000
+#: documents, 5,000 features gave 14 errors among 1,005 documents (8 false alarms), 20,000 gave 27 (22).
+KEPT, LEAST_DOCS = 5_000, 4
 THRESHOLD = 0.3
 #: Log-odds of a sentence before learning: so low that the many sentences of a long clean document stay clean together.
 START = -9.0
@@ -175,10 +176,13 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Model:
     features = np.sort(best.toArrow()["feature"].to_numpy())
     got = sample.mapInArrow(_places(spark.sparkContext.broadcast(features)), "doc_id bigint, toxic double, plain bigint, feature array<int>, sentence array<int>").toArrow().sort_by("doc_id").combine_chunks()
     feature, local = (got.column(c).combine_chunks() for c in ("feature", "sentence"))
-    # sentences numbered anew through all documents
-    owner = np.repeat(np.arange(got.num_rows), np.diff(feature.offsets.to_numpy()))
-    pair, sentence = np.unique(owner << 32 | local.flatten().to_numpy().astype(np.int64), return_inverse=True)
-    w, bias = learn(len(features), feature.flatten().to_numpy(), sentence, pair >> 32, got["plain"].to_numpy(), got["toxic"].to_numpy())
+    # entries stand in order of documents and sentences: sentences numbered anew through all documents
+    owner = np.repeat(np.arange(got.num_rows, dtype=np.int32), np.diff(feature.offsets.to_numpy()))
+    local, feature = local.flatten().to_numpy(), feature.flatten().to_numpy()
+    new = np.r_[True, (owner[1:] != owner[:-1]) | (local[1:] != local[:-1])] if len(owner) else np.zeros(0, bool)
+    sentence, doc, plain, toxic = (np.cumsum(new) - 1).astype(np.int32), owner[new], got["plain"].to_numpy(), got["toxic"].to_numpy()
+    del got, local, owner, new
+    w, bias = learn(len(features), feature, sentence, doc, plain, toxic)
     weights[features] = w
     return Model(weights, bias)
 
