@@ -176,6 +176,13 @@ def test_a_full_cache_starts_over(monkeypatch):
         assert tool.ids(pa.array([t]))[0].tolist() == plain.encode(t, add_special_tokens=False).ids
 
 
+def test_tables_grow(monkeypatch):
+    plain, text = tokenizer(), " ".join(f"w{j}" for j in range(70_000))
+    want = plain.encode(text, add_special_tokens=False).ids
+    assert pretokens.Pretokens("byte_bpe_50k.json").counts(pa.array([text]))[0] == len(want)
+    assert pretokens.Pretokens("byte_bpe_50k.json", True).ids(pa.array([text]))[0].tolist() == want
+
+
 def test_frequent_pretokens_are_those_of_all_documents(spark, monkeypatch):
     rnd = random.Random(2)
     text = [" ".join(rnd.choices(["the", "a", f"rare{i}"], [5, 3, 1], k=20)) for i in range(200)]

@@ -202,7 +202,8 @@ class Pretokens:
     def counts(self, texts: pa.Array) -> np.ndarray:
         points, ends = characters(texts)
         start = split(points, ends)
-        total = limits(self.sizes.room[self.look_up(points, start)])
+        numbers = self.look_up(points, start)
+        total = limits(self.sizes.room[numbers])
         out = np.diff(total[np.searchsorted(start, ends)])
         for i in np.flatnonzero(self.odd(texts)):
             out[i] = len(self.whole.encode(texts[int(i)].as_py(), add_special_tokens=False).ids)
