@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import core
-from .series import arrays
+from .series import PLACES, arrays
 
 #: name -> (kernel of (rows, w), weight of squared differences of (n, w)); adaptive segments have a bound of their own.
 REDUCTIONS = {
@@ -68,7 +68,7 @@ def dft_sliding(series: DataFrame, n: int, w: int, stride: int = 1) -> DataFrame
             out = []
             for source, values in zip(rows["series_id"], rows["values"]):
                 found = core.sliding_dft(np.asarray(values, float), n, w, stride) if len(values) >= n else []
-                out.extend((source * 1_000_000 + j * stride, source, j * stride, list(c)) for j, c in enumerate(found))
+                out.extend((source * PLACES + j * stride, source, j * stride, list(c)) for j, c in enumerate(found))
             yield pd.DataFrame(out, columns=["series_id", "source_id", "start_pos", "coeffs"])
 
     return series.select("series_id", "values").mapInPandas(run, "series_id bigint, source_id bigint, start_pos int, coeffs array<double>")

@@ -44,12 +44,28 @@ def fill(readings: DataFrame, key: str, order: list[str], value: str, how: str =
     return readings.withColumn(value, F.last(value, ignorenulls=True).over(W.partitionBy(key).orderBy(*order)))
 
 
+#: A window's series_id holds its recording's number and its place, which has 32 bits: recordings from -2**31 to 2**31 - 1 don't clash.
+PLACES = 1 << 32
+
+
+def window_id(source_id: Column, start_pos: Column) -> Column:
+    return source_id * F.lit(PLACES) + start_pos
+
+
+def source_of(series_id: Column | str) -> Column:
+    return F.shiftright(series_id, 32)
+
+
+def start_of(series_id: Column | str) -> Column:
+    return (F.col(series_id) if isinstance(series_id, str) else series_id).bitwiseAND(F.lit(PLACES - 1)).cast("int")
+
+
 def windows(series: DataFrame, n: int, stride: int = 1) -> DataFrame:
     """series_id, source_id, start_pos, values: the windows of n values at multiples of stride; shorter series give none."""
     last = F.size("values") - F.lit(n)
     starts = F.when(last >= 0, F.sequence(F.lit(0), last, F.lit(stride))).otherwise(F.array().cast("array<int>"))
     cut = series.select(F.col("series_id").alias("source_id"), "values", F.explode(starts).alias("start_pos"))
-    own = F.col("source_id") * 1_000_000 + F.col("start_pos")
+    own = window_id(F.col("source_id"), F.col("start_pos"))
     return cut.select(own.alias("series_id"), "source_id", "start_pos", F.slice("values", F.col("start_pos") + 1, n).alias("values"))
 
 
@@ -62,7 +78,7 @@ def windows_of_readings(readings: DataFrame, key: str, order: list[str], value:
     rows = rows.withColumn("_w", F.explode(F.when(first <= last, F.sequence(first, last)).otherwise(F.array().cast("array<bigint>"))))
     grouped = rows.groupBy("source_id", (F.col("_w") * stride).cast("int").alias("start_pos")).agg(F.array_sort(F.collect_list(F.struct("_at", "_v"))).alias("_r"))
     whole = grouped.filter(F.size("_r") == n)
-    return whole.select((F.col("source_id") * 1_000_000 + F.col("start_pos")).alias("series_id"), "source_id", "start_pos", F.transform("_r", lambda r: r["_v"]).alias("values"))
+    return whole.select(window_id(F.col("source_id"), F.col("start_pos")).alias("series_id"), "source_id", "start_pos", F.transform("_r", lambda r: r["_v"]).alias("values"))
 
 
 def znorm(series: DataFrame) -> DataFrame:

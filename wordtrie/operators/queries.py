@@ -61,10 +61,10 @@ def _(spark, d):
 
 for _kind, _sql in (("left", "LEFT"), ("full_outer", "FULL OUTER")):
 
-    @query(f"op_join_{_kind}", f"SELECT coalesce(d.doc_id, -1) AS doc_id, coalesce(l.doc_id, -1) AS label_id, coalesce(l.toxic, -1) AS toxic FROM (SELECT doc_id FROM documents WHERE doc_id % 3 = 0) d {_sql} JOIN (SELECT doc_id, toxic FROM labels WHERE doc_id % 2 = 0) l ON d.doc_id = l.doc_id")
+    @query(f"op_join_{_kind}", f"SELECT coalesce(d.doc_id, -1) AS doc_id, coalesce(l.doc_id, -1) AS label_id, coalesce(l.toxic, -1) AS toxic FROM documents d {_sql} JOIN labels l ON d.doc_id = l.doc_id")
     def _(spark, d, kind=_kind):
-        docs = rows(spark, d, "documents", "doc_id").filter("doc_id % 3 = 0")
-        labels = rows(spark, d, "labels").filter("doc_id % 2 = 0").select(F.col("doc_id").alias("label_id"), "toxic")
+        docs = rows(spark, d, "documents", "doc_id")
+        labels = rows(spark, d, "labels").select(F.col("doc_id").alias("label_id"), "toxic")
         joined = docs.join(labels, docs["doc_id"] == labels["label_id"], kind)
         return joined.select(*[F.coalesce(c, F.lit(-1)).alias(c) for c in joined.columns])
 
@@ -108,9 +108,9 @@ def _(spark, d):
     return near.filter("a < b AND tb >= ta AND tb <= ta + INTERVAL 1 HOUR").select("a", "b")
 
 
-@query("op_join_self", "SELECT a.c_custkey AS a, b.c_custkey AS b FROM customer a JOIN customer b ON a.c_nationkey = b.c_nationkey AND a.c_mktsegment = b.c_mktsegment AND a.c_custkey < b.c_custkey AND b.c_custkey <= 300")
+@query("op_join_self", "SELECT a.c_custkey AS a, b.c_custkey AS b FROM customer a JOIN customer b ON a.c_nationkey = b.c_nationkey AND a.c_mktsegment = b.c_mktsegment AND a.c_custkey < b.c_custkey")
 def _(spark, d):
-    c = rows(spark, d, "customer", "c_custkey", "c_nationkey", "c_mktsegment").filter("c_custkey <= 300")
+    c = rows(spark, d, "customer", "c_custkey", "c_nationkey", "c_mktsegment")
     a, b = c.alias("a"), c.alias("b")
     return a.join(b, (F.col("a.c_nationkey") == F.col("b.c_nationkey")) & (F.col("a.c_mktsegment") == F.col("b.c_mktsegment")) & (F.col("a.c_custkey") < F.col("b.c_custkey"))).select(F.col("a.c_custkey").alias("a"), F.col("b.c_custkey").alias("b"))
 
@@ -236,11 +236,11 @@ def _(spark, d):
     return rows(spark, d, "part", "p_partkey").orderBy("p_partkey").offset(20).limit(10)
 
 
-A, B = "SELECT c_nationkey AS k FROM customer WHERE c_custkey % 7 = 0", "SELECT s_nationkey AS k FROM supplier"
+A, B = "SELECT c_nationkey AS k FROM customer", "SELECT s_nationkey AS k FROM supplier"
 
 
 def _sets(spark, d):
-    return rows(spark, d, "customer").filter("c_custkey % 7 = 0").select(F.col("c_nationkey").alias("k")), rows(spark, d, "supplier").select(F.col("s_nationkey").alias("k"))
+    return rows(spark, d, "customer").select(F.col("c_nationkey").alias("k")), rows(spark, d, "supplier").select(F.col("s_nationkey").alias("k"))
 
 
 for _n, _s, _f in (("union", "UNION ALL", "unionAll"), ("union_by_name", "UNION ALL BY NAME", "unionByName"), ("intersect", "INTERSECT", "intersect"), ("intersect_all", "INTERSECT ALL", "intersectAll"), ("except", "EXCEPT", "subtract"), ("except_all", "EXCEPT ALL", "exceptAll")):

@@ -115,16 +115,20 @@ def gdd(counts: DataFrame) -> DataFrame:
 
 
 def d_gdd(one: DataFrame, two: DataFrame) -> DataFrame:
-    """a, b, distance: Euclidean distance of the distributions of one orbit, from their sparse rows.
+    """a, b, distance: Euclidean distance of the distributions of one orbit, for every pair of a graph of one and a graph of two.
 
-    |x - y|^2 = |x|^2 + |y|^2 - 2 x.y, and only common k contribute to the product, so graphs meet by an equal join on k.
+    |x - y|^2 = |x|^2 + |y|^2 - 2 x.y, and only common k contribute to the product, so graphs meet by an equal join on k; pairs
+    without a common k have what their norms give. The result is all pairs, so one should be few graphs; k-NN of many is the index's work.
     """
     norm = lambda df, name: df.groupBy(F.col("graph_id").alias(name)).agg(F.sum(F.col("value") * F.col("value")).alias(f"n{name}"))
     dot = one.select(F.col("graph_id").alias("a"), "k", F.col("value").alias("x")).join(two.select(F.col("graph_id").alias("b"), "k", F.col("value").alias("y")), "k").groupBy("a", "b").agg(F.sum(F.col("x") * F.col("y")).alias("dot"))
-    return dot.join(norm(one, "a"), "a").join(norm(two, "b"), "b").select("a", "b", F.sqrt(F.greatest(F.lit(0.0), F.col("na") + F.col("nb") - 2 * F.col("dot"))).alias("distance"))
+    pairs = norm(one, "a").join(norm(two, "b")).join(dot, ["a", "b"], "left")
+    return pairs.select("a", "b", F.sqrt(F.greatest(F.lit(0.0), F.col("na") + F.col("nb") - 2 * F.coalesce("dot", F.lit(0.0)))).alias("distance"))
 
 
-def vectors(dist: DataFrame, orbit: int, max_k: int) -> DataFrame:
-    """series_id, values (max_k long) of one orbit, for the index; larger k are left out."""
-    rows = dist.filter((F.col("orbit") == orbit) & (F.col("k") <= max_k)).groupBy("graph_id").agg(F.map_from_entries(F.collect_list(F.struct("k", "value"))).alias("m"))
-    return rows.select(F.col("graph_id").alias("series_id"), F.transform(F.sequence(F.lit(1).cast("bigint"), F.lit(max_k).cast("bigint")), lambda k: F.coalesce(F.try_element_at("m", k), F.lit(0.0))).alias("values"))
+def vectors(dist: DataFrame, orbit: int, least_k: int = 1) -> DataFrame:
+    """series_id, values of one orbit, for the index: as long as the largest k that is there (least_k at least); none is left out."""
+    rows = dist.filter(F.col("orbit") == orbit)
+    size = max(least_k, rows.agg(F.max("k")).first()[0] or 0)
+    rows = rows.groupBy("graph_id").agg(F.map_from_entries(F.collect_list(F.struct("k", "value"))).alias("m"))
+    return rows.select(F.col("graph_id").alias("series_id"), F.transform(F.sequence(F.lit(1).cast("bigint"), F.lit(size).cast("bigint")), lambda k: F.coalesce(F.try_element_at("m", k), F.lit(0.0))).alias("values"))

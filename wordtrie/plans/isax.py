@@ -10,12 +10,15 @@ import dataclasses
 import math
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import core
+from ..functions import reduce as R
+from ..params import Params
 from .search import BestFirst
-from .trie import staged
+from .trie import Index, staged, stored
 
 BITS = 8  # up to 256 symbols
 
@@ -129,3 +132,26 @@ def leaf_counts(words: DataFrame, w: int, b: int = 4, th: int = 100) -> DataFram
         active = active.join(full, "leaf", "left_semi").select(*words.columns)
         bits[turn % w] += 1
     return done
+
+
+def table_index(series: DataFrame, n: int, w: int, b: int = 4, th: int = 100) -> Index:
+    """The round-robin index as tables, for the set-oriented searches: leaves are the nodes, their boxes the regions of their symbols."""
+    inner = np.array([core.gauss_breaks(1 << BITS)] * w)
+    edge = np.array([-np.inf, *core.gauss_breaks(1 << BITS), np.inf])
+    rows = staged(R.reduce(series.select("series_id", "values"), w, "paa"))
+
+    @F.pandas_udf("array<int>")
+    def spelt(means: pd.Series) -> pd.Series:
+        return pd.Series(list(core.symbols(np.stack(means.to_numpy()), inner).astype(np.int32)) if len(means) else [], dtype=object)
+
+    placed = leaf_counts(rows.withColumn("symbols", spelt("coeffs")), w, b, th)
+    members = stored(placed.select("series_id", "values", "coeffs", "leaf").repartition("leaf").sortWithinPartitions("leaf"), Params(n=n, w=w, th=th))
+
+    def regions(batches):
+        for part in batches:
+            first, bits = (np.array([[int(x.split(":")[i]) for x in leaf.split(".")] for leaf in part["leaf"]]).reshape(len(part), w) for i in (0, 1))
+            yield part.assign(box_lo=list(edge[first << (BITS - bits)]), box_hi=list(edge[(first + 1) << (BITS - bits)]))
+
+    counted = members.groupBy("leaf").agg(F.count(F.lit(1)).alias("n_series")).mapInPandas(regions, "leaf string, n_series bigint, box_lo array<double>, box_hi array<double>")
+    nodes = counted.select(F.col("leaf").alias("prefix"), F.lit("").alias("parent"), F.lit(1).alias("depth"), F.lit(True).alias("is_leaf"), "n_series", "box_lo", "box_hi", (F.col("n_series") > th).alias("overflow"))
+    return Index(members, staged(nodes), {}, Params(n=n, w=w, th=th), "paa")

@@ -6,11 +6,12 @@ import math
 
 import numpy as np
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..functions import core
+from ..functions import core, reduce
+from ..params import Params
 from .search import BestFirst
+from .trie import Index, staged, stored
 
 
 class _Node:
@@ -166,21 +167,39 @@ def knn(table, ids: np.ndarray, x: np.ndarray, coeffs: np.ndarray, query: np.nda
     return BestFirst(nodes).search(k, bound, read, min(zip(bound(leaves), leaves))[1], **options)
 
 
-def packed_leaves(coeffs: DataFrame, n_rows: int, w: int, cap: int = 100, p: float = 0.8, tiles: int = 3) -> DataFrame:
-    """Bulk load by sort-tile-recursive packing: series_id, coeffs, leaf. Another tree than insertion makes; named apart.
+def packed_leaves(coeffs: DataFrame, n_rows: int, w: int, cap: int = 100, p: float = 0.8, tiles: int = 3, accuracy: int = 10_000) -> DataFrame:
+    """Bulk load by sort-tile-recursive packing: coeffs (series_id, coeffs and any others) with leaf. Another tree than insertion makes; named apart.
 
-    The leading dimensions are cut one after the other into equal slabs, inside the slabs so far.
+    The leading dimensions are cut one after the other into slabs of nearly one size, inside the slabs so far. Cuts come from a
+    mergeable quantile sketch of each slab, so no slab is sorted by one task.
     """
     pages = max(1, math.ceil(n_rows / (cap * p)))
     dims = min(tiles, w)
     slabs = max(1, math.ceil(pages ** (1 / dims)))
     out = coeffs.withColumn("leaf", F.lit(""))
+    if slabs == 1:
+        return out.withColumn("leaf", F.lit("0"))
     for d in range(dims):
-        part = F.ntile(slabs).over(W.partitionBy("leaf").orderBy(F.col("coeffs")[d], "series_id"))
-        out = out.withColumn("_t", part).withColumn("leaf", F.concat_ws(".", F.when(F.col("leaf") == "", None).otherwise(F.col("leaf")), F.col("_t").cast("string"))).drop("_t")
+        shares = F.array(*[F.lit(i / slabs) for i in range(1, slabs)])
+        cuts = out.groupBy("leaf").agg(F.percentile_approx(F.col("coeffs")[d], shares, accuracy).alias("_cuts"))
+        out = out.join(F.broadcast(cuts) if d == 0 else cuts, "leaf")
+        slab = F.lpad(F.size(F.filter("_cuts", lambda c, d=d: c < F.col("coeffs")[d])).cast("string"), 6, "0")
+        out = out.withColumn("leaf", F.concat_ws(".", F.when(F.col("leaf") == "", None).otherwise(F.col("leaf")), slab)).drop("_cuts")
     return out
 
 
+def table_index(series: DataFrame, n_rows: int, n: int, w: int, cap: int = 100) -> Index:
+    """The packed tree as tables, for the set-oriented searches: leaves are the nodes, their boxes those of their members."""
+    rows = staged(reduce.reduce(series.select("series_id", "values"), w))
+    placed = packed_leaves(rows, n_rows, w, cap)
+    params = Params(n=n, w=w, th=cap)
+    members = stored(placed.select("series_id", "values", "coeffs", "leaf").repartition("leaf").sortWithinPartitions("leaf"), params)
+    lo, hi = ([f(F.col("coeffs")[i]).alias(f"{name}{i}") for i in range(w)] for name, f in (("lo", F.min), ("hi", F.max)))
+    nodes = members.groupBy("leaf").agg(F.count(F.lit(1)).alias("n_series"), *lo, *hi)
+    nodes = nodes.select(F.col("leaf").alias("prefix"), F.lit("").alias("parent"), F.lit(1).alias("depth"), F.lit(True).alias("is_leaf"), "n_series", F.array(*[f"lo{i}" for i in range(w)]).alias("box_lo"), F.array(*[f"hi{i}" for i in range(w)]).alias("box_hi"), (F.col("n_series") > cap).alias("overflow"))
+    return Index(members, staged(nodes), {}, params)
+
+
 def packed_table(packed: DataFrame, w: int):
     """The packed tree for a best-first search: leaves, and one level per tiled dimension above them."""
     got = packed.select("series_id", "coeffs", "leaf").toPandas()

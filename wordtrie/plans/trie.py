@@ -17,7 +17,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions import binning, reduce, words
+from ..functions import binning, core, reduce, words
 from ..params import EXACT_ROWS, Params
 
 MEMBER = "series_id bigint, word string, coeffs array<double>, leaf string"
@@ -25,12 +25,14 @@ MEMBER = "series_id bigint, word string, coeffs array<double>, leaf string"
 
 @dataclasses.dataclass
 class Index:
-    """series: series_id, values, coeffs, word, leaf. nodes: prefix, parent, depth, is_leaf, n_series, box_lo, box_hi, overflow."""
+    """series: series_id, values, coeffs, word, leaf, packed (what searches compare: the normalised values' bytes). nodes: prefix, parent, depth, is_leaf, n_series, box_lo, box_hi, overflow."""
 
     series: DataFrame
     nodes: DataFrame
     breaks: dict
     params: Params
+    #: The reduction that boxes are over; indexes other than the trie have no breakpoints, and leaves alone as nodes.
+    method: str = "dft"
 
     @property
     def leaves(self) -> DataFrame:
@@ -55,6 +57,19 @@ def staged(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def stored(members: DataFrame, p: Params) -> DataFrame:
+    """Members written with their normalised values packed: searches read those as they are, without a list to unpack or normalise."""
+
+    @F.pandas_udf("binary")
+    def pack(values: pd.Series) -> pd.Series:
+        if not len(values):
+            return pd.Series([], dtype=object)
+        x = np.stack(values.to_numpy()).astype(float)
+        return pd.Series([row.tobytes() for row in (core.znorm(x) if p.normalise else x)])
+
+    return staged(members.withColumn("packed", pack("values")))
+
+
 def represent(series: DataFrame, p: Params, breaks: dict | None = None) -> tuple[DataFrame, dict]:
     """Normalise, transform, learn breakpoints (unless given) and spell words."""
     rows = staged(reduce.reduce(series, p.w, normalise=p.normalise))
@@ -123,8 +138,52 @@ def local_leaves(sorted_words: list[str], start: int, w: int, th: int) -> list[t
     return out
 
 
+class LeafDepths:
+    """Depths of the leaves of sorted words that come bit by bit; words of one cut have the cut's length in common.
+
+    A prefix of a word has more than th words if it is shared by th + 1 neighbours in order around it. So a word's leaf is one symbol
+    longer than the longest prefix that any two words th places apart, at or around it, share. Only th words are held back.
+    """
+
+    def __init__(self, w: int, th: int, least: int):
+        self.w, self.th, self.least = w, th, least
+        self.words = np.zeros((0, w), np.uint32)  # of the last th words whose depth isn't known, and th before them
+        self.shared = np.zeros(0, np.int64)  # the prefix that each of the held words shares with the one th places on
+        self.before = 0  # how many of the held words have their depth
+
+    def add(self, spelt: list[str], last: bool = False) -> np.ndarray:
+        """The depths that are known now, in order."""
+        if len(spelt):
+            self.words = np.concatenate([self.words, np.array(spelt, f"U{self.w}").view(np.uint32).reshape(len(spelt), self.w)])
+        n, th = len(self.words), self.th
+        fresh = max(0, n - th - len(self.shared))
+        a = len(self.shared)
+        same = self.words[a : a + fresh] == self.words[a + th : a + th + fresh]
+        self.shared = np.concatenate([self.shared, np.where(same.all(axis=1), self.w, same.argmin(axis=1))])
+        ready = n if last else len(self.shared)
+        padded_ = np.full(n + th, -1)
+        padded_[th : th + len(self.shared)] = self.shared
+        depths = _greatest(padded_, th + 1)[self.before : ready]
+        out = np.clip(depths + 1, self.least, self.w)
+        # hold th words before the first one that is open, since their shared prefixes reach to it
+        cut = max(0, ready - th)
+        self.words, self.shared, self.before = self.words[cut:], self.shared[cut:], ready - cut
+        return out
+
+
+def _greatest(values: np.ndarray, width: int) -> np.ndarray:
+    """The greatest of each width consecutive values."""
+    n = len(values) - width + 1
+    blocks = np.full(-(-len(values) // width) * width, np.iinfo(values.dtype).min, values.dtype)
+    blocks[: len(values)] = values
+    blocks = blocks.reshape(-1, width)
+    ahead = np.maximum.accumulate(blocks, axis=1).ravel()
+    back = np.maximum.accumulate(blocks[:, ::-1], axis=1)[:, ::-1].ravel()
+    return np.maximum(back[:n], ahead[width - 1 : width - 1 + n])
+
+
 def assign(members: DataFrame, w: int, th: int, target: int = 1_000_000) -> DataFrame:
-    """members with their leaf, by one shuffle: rows meet by cut, and each cut's subtree is made in one task."""
+    """members with their leaf, by one shuffle: rows meet by cut in order of their words, and go through with th of them held back."""
     target = max(target, th)
     cuts = plan_cuts(members, w, target)
     by_length: dict[int, set[str]] = {}
@@ -140,25 +199,28 @@ def assign(members: DataFrame, w: int, th: int, target: int = 1_000_000) -> Data
     columns = members.columns
 
     def build(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        held: list[pd.DataFrame] = []
-
-        def grown(rows: pd.DataFrame) -> pd.DataFrame:
-            rows = rows.reset_index(drop=True)
-            spelt, leaf = rows["word"].tolist(), np.empty(len(rows), object)
-            for a, b, depth in local_leaves(spelt, len(rows["_cut"].iloc[0]), w, th):
-                leaf[a:b] = spelt[a][:depth]
-            return rows.assign(leaf=leaf)[[*columns, "leaf"]]
+        cut, open_, depths = None, [], None
+
+        def grown(found: np.ndarray) -> Iterator[pd.DataFrame]:
+            """The first rows that are held, with their leaves."""
+            while len(found):
+                rows = open_.pop(0)
+                part, found = found[: len(rows)], found[len(rows) :]
+                if len(part) < len(rows):
+                    open_.insert(0, rows.iloc[len(part) :])
+                    rows = rows.iloc[: len(part)]
+                yield rows.assign(leaf=[v[:k] for v, k in zip(rows["word"], part.tolist())])[[*columns, "leaf"]]
 
         for batch in batches:
-            if not len(batch):
-                continue
-            whole = pd.concat([*held, batch]) if held else batch
-            last = whole["_cut"].iloc[-1]
-            ready, held = whole[whole["_cut"] != last], [whole[whole["_cut"] == last]]
-            for _, rows in ready.groupby("_cut", sort=False):
-                yield grown(rows)
-        if held and len(held[0]):
-            yield grown(held[0])
+            for name, rows in batch.groupby("_cut", sort=False):
+                if name != cut:
+                    if depths is not None:
+                        yield from grown(depths.add([], last=True))
+                    cut, depths = name, LeafDepths(w, th, len(name))
+                open_.append(rows)
+                yield from grown(depths.add(rows["word"].tolist()))
+        if depths is not None:
+            yield from grown(depths.add([], last=True))
 
     schema = members.schema.add("leaf", "string")
     n = int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))
@@ -184,7 +246,7 @@ def node_table(assigned: DataFrame, w: int, th: int) -> DataFrame:
 def build(series: DataFrame, p: Params, breaks: dict | None = None, one_shuffle: bool = True, target: int = 1_000_000) -> Index:
     spelt, breaks = represent(series, p, breaks)
     grown = assign(spelt, p.w, p.th, target) if one_shuffle else assign_by_levels(spelt, p.w, p.th)
-    grown = staged(grown)
+    grown = stored(grown, p)
     return Index(grown, staged(node_table(grown, p.w, p.th)), breaks, p)
 
 
@@ -214,7 +276,7 @@ def insert_batch(index: Index, new: DataFrame) -> Index:
     full = staged(full)
     stay = together.join(full, "leaf", "left_anti")
     split = together.join(full, "leaf", "left_semi").drop("leaf")
-    grown = staged(stay.unionByName(assign(split, p.w, p.th).select(stay.columns)) if full.head(1) else stay)
+    grown = stored(stay.unionByName(assign(split, p.w, p.th).select(stay.columns)) if full.head(1) else stay, p)
     return Index(grown, staged(node_table(grown, p.w, p.th)), index.breaks, p)
 
 
