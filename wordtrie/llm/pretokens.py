@@ -1,24 +1,30 @@
 """Byte-level BPE over whole batches: pre-tokens by array operations, their tokens from tables and caches.
 
 The split is that of the byte-level pre-tokenizer: contractions, runs of letters, of digits or of other signs with one
-space before them, and white space. Characters are classified once and runs are found by comparing neighbours. Known
-pre-tokens are numbered, with their characters; a hash leads to a slot with a number, and all characters of the text are compared
-with the number's before it counts. The others are encoded once each by the tokenizers library, and kept.
+space before them, and white space. Characters are classified once and runs are found by comparing neighbours. A pre-token of
+at most 16 Latin characters is two integers that spell it. Known pre-tokens are numbered; a hash leads to a slot with a number, and
+the integers, or all characters of longer ones, are compared with the number's before it counts. The others are encoded once each by the
+tokenizers library, and kept.
 """
 
 from __future__ import annotations
 
+import dataclasses
 import functools
+import itertools
 import sys
 
 import numpy as np
 import pyarrow as pa
 
-from .common import Growing, Rolling, limits, ranges, single_threaded, text_bytes, vocabulary
+from .common import Growing, Rolling, limits, mixed, ranges, single_threaded, text_bytes, vocabulary
 
 LETTER, NUMBER, SPACE, OTHER = 1, 2, 3, 0
 #: Pre-tokens from which a worker starts over before the next slice of texts, and the bits of its direct-mapped table's slots.
 KEPT, SLOT_BITS = 1_000_000, 20
+#: Characters that two integers of 64 bits spell.
+SHORT = 16
+_MASKS = np.array([[(1 << 8 * min(n, 8)) - 1, (1 << 8 * max(0, n - 8)) - 1] for n in range(SHORT + 1)], np.uint64)
 
 
 @functools.cache
@@ -87,9 +93,39 @@ def split(points: np.ndarray, ends: np.ndarray) -> np.ndarray:
     return np.flatnonzero(mark)
 
 
-def keys_of(points: np.ndarray, start: np.ndarray) -> np.ndarray:
-    """A hash of each pre-token. Different pre-tokens may share one, so it decides nothing alone."""
-    return Rolling(salts()[points]).of(start, np.append(start[1:], len(points)))
+@dataclasses.dataclass
+class Spelling:
+    """Pre-tokens as two integers and their length (exact), or, if they are long or not Latin, a minus length and no integers.
+
+    The hash leads to both kinds; different pre-tokens may share one, so it decides nothing alone.
+    """
+
+    low: np.ndarray
+    high: np.ndarray
+    size: np.ndarray
+    hash: np.ndarray
+
+    def of(self, which: np.ndarray) -> Spelling:
+        return Spelling(self.low[which], self.high[which], self.size[which], self.hash[which])
+
+
+def spelling(points: np.ndarray, start: np.ndarray) -> Spelling:
+    size = np.diff(start, append=len(points))
+    latin = np.zeros(len(points) + SHORT, np.uint8)
+    np.copyto(latin[: len(points)], points, casting="unsafe")
+    both = np.lib.stride_tricks.sliding_window_view(latin, SHORT)[start].view(np.uint64)
+    both &= _MASKS[np.minimum(size, SHORT)]
+    short = size <= SHORT
+    if len(other := np.flatnonzero(points > 255)):
+        short[np.searchsorted(start, other, "right") - 1] = False
+    low, high = both[:, 0].copy(), both[:, 1].copy()
+    found = mixed(low + mixed(high + size.astype(np.uint64)))
+    if len(long := np.flatnonzero(~short)):
+        low[long] = high[long] = 0
+        ends = limits(size[long])
+        found[long] = Rolling(salts()[points[ranges(start[long], size[long])]]).of(ends[:-1], ends[1:])
+        size[long] *= -1
+    return Spelling(low, high, size, found)
 
 
 def spelt(points: np.ndarray, start: np.ndarray, which: np.ndarray) -> list[str]:
@@ -121,49 +157,66 @@ class Pretokens:
         #: characters of all numbers end to end, and where each one's end; so for ids; or the token counts
         self.characters, self.ends = Growing(np.uint32), Growing(np.int64, 0)
         self.pool, self.id_ends, self.sizes = Growing(np.uint32), Growing(np.int64, 0), Growing(np.int64)
+        self.low, self.high, self.lengths = Growing(np.uint64), Growing(np.uint64), Growing(np.int64)
         self.placed = None
 
     def tokens(self, piece: str) -> list:
         signs = piece.replace(" ", self.latin[32]) if piece.isascii() and piece.isprintable() else piece.encode().decode("latin-1").translate(self.latin)
         return self.model.tokenize(signs)
 
-    def _number(self, piece: str, count: int | None = None) -> int:
-        number = self.numbers.get(piece)
-        if number is None:
-            number = self.numbers[piece] = len(self.numbers)
-            self.characters.add(np.frombuffer(piece.encode("utf-32-le"), np.uint32))
-            self.ends.add(self.characters.used)
-            if self.with_ids:
-                self.pool.add(np.array([t.id for t in self.tokens(piece)], np.uint32))
-                self.id_ends.add(self.pool.used)
-            else:
-                self.sizes.add(len(self.tokens(piece)) if count is None else count)
-        return number
+    def _numbered(self, pieces: list[str], counts: list[int] | None = None) -> np.ndarray:
+        """The numbers of pre-tokens, new ones being encoded (or with the counts given) and kept, all together."""
+        numbers, new = self.numbers, []
+        out = np.empty(len(pieces), np.int32)
+        for i, piece in enumerate(pieces):
+            number = numbers.get(piece)
+            if number is None:
+                number = numbers[piece] = len(numbers)
+                new.append(i)
+            out[i] = number
+        if not new:
+            return out
+        own = [pieces[i] for i in new]
+        points = np.frombuffer("".join(own).encode("utf-32-le"), np.uint32)
+        ends = limits(np.array([len(p) for p in own], np.int64))
+        spelt_ = spelling(points, ends[:-1])
+        self.ends.add(self.characters.used + ends[1:])
+        self.characters.add(points)
+        self.low.add(spelt_.low)
+        self.high.add(spelt_.high)
+        self.lengths.add(spelt_.size)
+        if not self.with_ids:
+            self.sizes.add([len(self.tokens(p)) for p in own] if counts is None else [counts[i] for i in new])
+            return out
+        ids = [[t.id for t in self.tokens(p)] for p in own]
+        self.id_ends.add(self.pool.used + np.cumsum([len(x) for x in ids]))
+        self.pool.add(np.fromiter(itertools.chain.from_iterable(ids), np.uint32))
+        return out
 
     def know(self, frequent: tuple[list[str], list[int]], mark) -> None:
         """Place pre-tokens whose counts are known, unless those marked so are placed already."""
         if self.placed == mark or self.with_ids:
             return
         pieces, counts = frequent
-        numbers = [self._number(p, c) for p, c in zip(pieces, counts)]
+        numbers = self._numbered(pieces, counts)
         if pieces:
             points = np.frombuffer("".join(pieces).encode("utf-32-le"), np.uint32)
-            self.slots[self._slots(keys_of(points, limits(np.array([len(p) for p in pieces]))[:-1]))] = numbers
+            self.slots[self._slots(spelling(points, limits(np.array([len(p) for p in pieces]))[:-1]).hash)] = numbers
         self.placed = mark
 
     @staticmethod
     def _slots(keys: np.ndarray) -> np.ndarray:
         return (keys >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
 
-    def _same(self, points: np.ndarray, start: np.ndarray, size: np.ndarray, numbers: np.ndarray) -> np.ndarray:
+    def _same(self, points: np.ndarray, start: np.ndarray, own: Spelling, numbers: np.ndarray) -> np.ndarray:
         """Whether pre-tokens have the characters of the numbers (none: -1)."""
-        ends = self.ends.room
-        begin = ends[numbers]
-        ok = (numbers >= 0) & (ends[numbers + 1] - begin == size)
-        at = np.flatnonzero(ok)
+        ok = (numbers >= 0) & (self.lengths.room[numbers] == own.size)
+        ok &= (self.low.room[numbers] == own.low) & (self.high.room[numbers] == own.high)
+        at = np.flatnonzero(ok & (own.size < 0))
         if len(at):
-            differ = points[ranges(start[at], size[at])] != self.characters.room[ranges(begin[at], size[at])]
-            ok[at[np.add.reduceat(differ, limits(size[at])[:-1], dtype=np.int64) > 0]] = False
+            size = -own.size[at]
+            differ = points[ranges(start[at], size)] != self.characters.room[ranges(self.ends.room[numbers[at]], size)]
+            ok[at[np.add.reduceat(differ, limits(size)[:-1], dtype=np.int64) > 0]] = False
         return ok
 
     def look_up(self, points: np.ndarray, start: np.ndarray) -> np.ndarray:
@@ -172,19 +225,19 @@ class Pretokens:
             return np.zeros(0, np.int32)
         if len(self.numbers) > KEPT:
             self._forget()
-        keys, size = keys_of(points, start), np.diff(start, append=len(points))
-        slot = self._slots(keys)
+        own = spelling(points, start)
+        slot = self._slots(own.hash)
         out = self.slots[slot]
-        miss = np.flatnonzero(~self._same(points, start, size, out))
+        miss = np.flatnonzero(~self._same(points, start, own, out))
         if len(miss):
-            _, first, back = np.unique(keys[miss], return_index=True, return_inverse=True)
+            _, first, back = np.unique(own.hash[miss], return_index=True, return_inverse=True)
             one = miss[first]
-            found = np.array([self._number(p) for p in spelt(points, start, one)], np.int32)
+            found = self._numbered(spelt(points, start, one))
             self.slots[slot[one]] = found
             out[miss] = found[back]
-            # pre-tokens with the key of another one
-            odd = miss[~self._same(points, start[miss], size[miss], out[miss])]
-            out[odd] = [self._number(p) for p in spelt(points, start, odd)]
+            # pre-tokens with the hash of another one
+            odd = miss[~self._same(points, start[miss], own.of(miss), out[miss])]
+            out[odd] = self._numbered(spelt(points, start, odd))
         return out
 
     def odd(self, texts: pa.Array) -> np.ndarray:

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import pieces_of, staged, text_bytes
-from .pretokens import Pretokens, characters, keys_of, spelt, split, worker
+from .pretokens import Pretokens, characters, spelling, spelt, split, worker
 
 VOCABULARY = "byte_bpe_50k.json"
 #: Pre-tokens of a task's summary, and the most entries of the broadcast table. Both only save work; counts don't depend on them.
@@ -30,7 +30,7 @@ class Summary:
     def add(self, points: np.ndarray, start: np.ndarray) -> None:
         if not len(start):
             return
-        own, first, n = np.unique(keys_of(points, start), return_index=True, return_counts=True)
+        own, first, n = np.unique(spelling(points, start).hash, return_index=True, return_counts=True)
         at = np.searchsorted(self.keys, own)
         old = (self.keys[np.minimum(at, len(self.keys) - 1)] == own) if len(self.keys) else np.zeros(len(own), bool)
         self.counts[at[old]] += n[old]
