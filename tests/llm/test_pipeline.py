@@ -1,9 +1,17 @@
+import re
+import sys
+from collections import Counter
+from pathlib import Path
+
 import corpus_pipeline
 import duckdb
 import pytest
 
 import __spark_entry__ as entry
-from wordtrie.llm import queries
+from wordtrie.llm import lattice, mixing, queries, toxicity
+
+sys.path.insert(0, str(Path(__file__).parent))
+from test_similar import kept_brute  # noqa: E402
 
 SF = "/root/testdata/sf0.001"
 
@@ -41,6 +49,34 @@ def test_stages(spark):
     assert corpus_pipeline.run(spark, SF).count() == before
 
 
+def test_what_each_stage_keeps(spark):
+    """Each stage's rows against plain Python on its own input."""
+    stages = dict(corpus_pipeline.STAGES)
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    rows = lambda df: {r["doc_id"]: r["text"] or "" for r in df.collect()}
+    labels = spark.read.parquet(f"{SF}/labels.parquet")
+    clean = corpus_pipeline.staged(stages["toxicity"](spark, docs, SF))
+    score = {r["doc_id"]: r["score"] for r in toxicity.toxicity(docs, labels).collect()}
+    assert set(rows(clean)) == {i for i, p in score.items() if p < 0.3}
+    single = corpus_pipeline.staged(stages["exact_dedup"](spark, clean, SF))
+    best = {}
+    for i, t in rows(clean).items():
+        norm = re.sub(r"[\x20\x09-\x0D]", "", t)
+        best[norm] = min(best.get(norm, (0, i)), (-len(t), i)) if norm in best else (-len(t), i)
+    assert set(rows(single)) == {i for _, i in best.values()}
+    apart = corpus_pipeline.staged(stages["near_dedup"](spark, single, SF))
+    left = sorted(rows(single).items())
+    kept = kept_brute([t for _, t in left])
+    assert sorted(rows(apart)) == [left[j][0] for j in kept]
+    mixed = corpus_pipeline.staged(stages["source_mix"](spark, apart, SF))
+    want = Counter({r["doc_id"]: r["copies"] for r in mixing.mix(apart).collect()})
+    assert Counter(r["doc_id"] for r in mixed.collect()) == +want
+    encoded = stages["sentencepiece"](spark, mixed, SF)
+    words = lattice.sampler(lattice.VOCABULARY, lattice.SHARPNESS).vocabulary
+    texts = rows(apart)
+    assert all(r["lossless"] and words.decode(r["pieces"]) == texts[r["doc_id"]] for r in encoded.collect())
+
+
 def test_stages_of_an_empty_table(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet").limit(0)
     for _, stage in corpus_pipeline.STAGES:
