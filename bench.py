@@ -23,6 +23,7 @@ def main() -> None:
     embedded = trie.staged(T.embeddings(spark, SF))
     asked = trie.staged(S.pick_queries(walks, 100))
     small = trie.staged(embedded.filter("series_id % 50 = 0").withColumnRenamed("series_id", "query_id"))
+    single = trie.staged(S.pick_queries(walks, 1))
     held: dict[str, trie.Index] = {}
 
     def done(df):
@@ -39,6 +40,8 @@ def main() -> None:
         "knn_exact_100": lambda: done(search.exact_knn_many(held["walk"], asked, 10)),
         "knn_approx_100": lambda: done(search.approx_knn(held["walk"], asked, 10)),
         "knn_scan_100": lambda: done(search.scan_knn(walks, asked, 10)),
+        "knn_exact_1": lambda: done(search.exact_knn_many(held["walk"], single, 10)),
+        "knn_scan_1": lambda: done(search.scan_knn(walks, single, 10)),
         "pages_100": lambda: done(search.pages_closed_form(held["walk"], asked, 10)),
         "knn_exact_embeddings": lambda: done(search.exact_knn_many(trie.build(embedded, Params(n=64, w=16, c=8, th=20)), small, 10)),
     }
