@@ -121,3 +121,41 @@ def test_many_texts_just_below_the_likeness_make_few_pairs(spark, monkeypatch):
     monkeypatch.setattr(similar, "verified", lambda p, s: (pairs.append(p.count()), compare(p, s))[1])
     assert sorted(r["doc_id"] for r in similar.without_similar(docs).collect()) == kept_brute(texts)
     assert sum(pairs) < 6000  # of 61,075
+
+
+def test_simhash_proposes_pairs_without_any_band(spark, monkeypatch):
+    """Texts of 300 words, and each with a word more at its end: no bucket of bands has two nodes, so SimHash alone must find them."""
+    from wordtrie.llm import simhash
+
+    rng, texts = random.Random(2), []
+    print_of = lambda text: simhash.majority(simhash.shingle_hashes(text.encode(), 3))
+    while len(texts) < 12:
+        words = [f"w{rng.randrange(5000)}" for _ in range(300)]
+        pair = [" ".join(words), " ".join([*words, "x"])]
+        if (print_of(pair[0]) ^ print_of(pair[1])).bit_count() in (1, 2):
+            texts += pair
+
+    def no_bucket(batches):
+        for batch in batches:
+            import pyarrow as pa
+
+            yield pa.RecordBatch.from_arrays([pa.array([], pa.int64())] * 5, names=["bucket", "node", "size", "lead", "lead_size"])
+
+    monkeypatch.setattr(similar, "_shared", no_bucket)
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    assert sorted(r["doc_id"] for r in similar.without_similar(docs).collect()) == kept_brute(texts) == list(range(0, 12, 2))
+
+
+def test_parities_leave_no_pair_out():
+    import numpy as np
+
+    rng, out = np.random.default_rng(4), 0
+    for _ in range(500):
+        n = int(rng.integers(1, 900))
+        x = np.unique(rng.integers(0, 1 << 64, n, np.uint64))
+        y = np.unique(np.r_[x[rng.random(len(x)) < rng.choice([0.6, 0.8, 0.95])], rng.integers(0, 1 << 64, n // 8, np.uint64)])
+        common = similar.shared_members(x, y)
+        most = similar.most_shared(len(x), len(y), int(np.bitwise_count(similar.parities(x) ^ similar.parities(y)).sum()))
+        assert common <= most
+        out += not similar.alike(len(x), len(y), most)
+    assert out > 100
