@@ -159,3 +159,29 @@ def test_parities_leave_no_pair_out():
         assert common <= most
         out += not similar.alike(len(x), len(y), most)
     assert out > 100
+
+
+@pytest.mark.parametrize("block", [1 << 22, 500])
+def test_a_bucket_gives_fewer_links_than_it_has_nodes(spark, monkeypatch, block):
+    """Sixty sets that are alike, each in a component of its own, beside a lead that is like none of them; also dealt over ten blocks."""
+    import numpy as np
+
+    rng = np.random.default_rng(6)
+    held, others = rng.integers(0, 1 << 64, 60, np.uint64), rng.integers(0, 1 << 64, 20, np.uint64)
+    values = [held, *(np.r_[held, np.delete(others, i % 20), rng.integers(0, 1 << 64, 1, np.uint64)] for i in range(60))]
+    sets = spark.createDataFrame([(i, np.sort(v).tobytes()) for i, v in enumerate(values)], "node bigint, members binary")
+    spread = spark.createDataFrame([(7, i, len(v), 0, 60, i) for i, v in enumerate(values)], "bucket bigint, node bigint, size bigint, lead bigint, lead_size bigint, component bigint")
+    made, across = spark.sparkContext.accumulator(0), similar._across
+
+    def counted(batches):
+        for batch in across(batches):
+            made.add(batch.num_rows)
+            yield batch
+
+    monkeypatch.setattr(similar, "_across", counted)
+    monkeypatch.setattr(similar, "BLOCK", block, raising=False)
+    up = list(range(61))
+    for a, b in similar._meetings(spread, sets).collect():
+        up = [up[a] if u == up[b] else u for u in up]
+    assert up.count(up[0]) == 1 and len(set(up)) == 2
+    assert made.value < (61 if block > 500 else 61 * 10)  # of 1,770 pairs
